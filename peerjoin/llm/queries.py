@@ -3,9 +3,13 @@
 from __future__ import annotations
 
 from .exact_dedup import OP8_SQL, op8_exact_dedup
+from .pieces import op1_sentencepiece
+from .token_files import op2_token_files
 from .url_rules import OP3_SQL, op3_url_filters
 
 QUERIES = {
+    "op1_sentencepiece": op1_sentencepiece,
+    "op2_token_files": op2_token_files,
     "op3_url_filters": op3_url_filters,
     "op8_exact_dedup": op8_exact_dedup,
 }
