@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from .exact_dedup import OP8_SQL, op8_exact_dedup
 from .language_id import op10_language_id
+from .ngram_join import op4_ngram_join
 from .pieces import op1_sentencepiece
 from .quality import op6_quality_rules
 from .secrets import op7_secret_scan
@@ -14,6 +15,7 @@ QUERIES = {
     "op1_sentencepiece": op1_sentencepiece,
     "op2_token_files": op2_token_files,
     "op3_url_filters": op3_url_filters,
+    "op4_ngram_join": op4_ngram_join,
     "op6_quality_rules": op6_quality_rules,
     "op7_secret_scan": op7_secret_scan,
     "op8_exact_dedup": op8_exact_dedup,
