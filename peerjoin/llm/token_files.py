@@ -19,6 +19,7 @@ from __future__ import annotations
 import os
 import re
 import zlib
+from array import array
 from collections.abc import Sequence
 
 import numpy as np
@@ -74,29 +75,25 @@ def pack(values: np.ndarray, begins: np.ndarray, ends: np.ndarray) -> tuple[np.n
     grid = np.zeros((len(begins), BLOCK), np.int8)
     grid[np.arange(BLOCK) < sizes[:, None]] = _bits(values)
     select = _selectors(grid)[np.arange(BLOCK) < sizes[:, None]]
-    at, words, owners, steps = begins.copy(), [], [], []
-    live = np.flatnonzero(at < ends)
-    k = 0
-    while len(live):
-        pos = at[live]
-        s = select[pos].astype(np.int64)
-        take = np.minimum(_COUNT[s], ends[live] - pos)
-        word = s.astype(np.uint64) << np.uint64(60)
-        width = _WIDTH[s]
-        for j in range(int(take[width > 0].max(initial=0))):
-            has = (take > j) & (width > 0)
-            word[has] |= values[pos[has] + j] << (width[has] * j).astype(np.uint64)
-        words.append(word)
-        owners.append(live)
-        steps.append(np.full(len(live), k))
-        at[live] = pos + take
-        live = live[at[live] < ends[live]]
-        k += 1
-    if not words:
+    # Where words begin: each step moves on by one word in every block that has ids left.
+    taken = np.minimum(_COUNT[select], np.repeat(ends, sizes) - np.arange(len(values)))
+    opens = np.zeros(len(values), bool)
+    at, stop = begins[sizes > 0], ends[sizes > 0]
+    while len(at):
+        opens[at] = True
+        at = at + taken[at]
+        live = at < stop
+        at, stop = at[live], stop[live]
+    starts = np.flatnonzero(opens)
+    if not len(starts):
         return np.zeros(0, np.uint64), np.zeros(len(begins), np.int64)
-    owner = np.concatenate(owners)
-    order = np.lexsort((np.concatenate(steps), owner))
-    return np.concatenate(words)[order], np.bincount(owner, minlength=len(begins))
+    lengths = np.diff(np.append(starts, len(values)))
+    chosen = select[starts].astype(np.int64)
+    shift = (np.arange(len(values)) - np.repeat(starts, lengths)) * np.repeat(_WIDTH[chosen], lengths)
+    words = np.bitwise_or.reduceat(values << np.minimum(shift, 63).astype(np.uint64), starts)
+    words[_WIDTH[chosen] == 0] = 0
+    per_block = np.diff(np.searchsorted(starts, np.append(begins, len(values))))
+    return words | chosen.astype(np.uint64) << np.uint64(60), per_block
 
 
 def unpack(words: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
@@ -181,17 +178,27 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-#: A word of Latin-1 letters with closing punctuation: such letters have one lower-case letter each and no other normal form.
-_PLAIN = re.compile("([A-Za-zÀ-ÖØ-öø-ÿ]*)([.,;:!?|*$%&#]*)")
+#: Punctuation that may close a word; the pre-tokenizer sets it off from letters.
+CLOSING = ".,;:!?|*$%&#"
+#: Latin-1 letters: each has one lower-case letter and no other normal form, so a run of them is one pre-token.
+_LATIN = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
 #: Distinct words, and distinct letter runs and tails, that a worker keeps with their ids.
-KEPT_WORDS = 300_000
+KEPT_WORDS, KEPT_PARTS = 300_000, 900_000
+
+
+def _byte_characters() -> dict[int, str]:
+    """The character that stands for each byte in byte-level vocabularies: itself where it prints, else from U+0100 on."""
+    printed = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in set(printed)]
+    return {b: chr(b) for b in printed} | {b: chr(256 + i) for i, b in enumerate(rest)}
 
 
 class WordTokenizer:
     """Ids by the tokenizers library for texts whose white space separates words in its pre-tokenizer.
 
     A text is cut at spaces and line feeds; each distinct word is encoded once a worker (word by word the library gives
-    what it gives for the whole, as its pre-tokenizer drops white space and its normaliser doesn't reach across it).
+    what it gives for the whole, as its pre-tokenizer drops white space and its normaliser doesn't reach across it). A
+    run of Latin-1 letters goes to the library's model itself in lower case, all else through the whole tokenizer.
     """
 
     def __init__(self, path: str):
@@ -199,38 +206,49 @@ class WordTokenizer:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.kind = np.uint16 if self.tokenizer.get_vocab_size() <= 1 << 16 else np.uint32
+        self.model = self.tokenizer.model
+        self.characters = _byte_characters()
+        self.kind = "H" if self.tokenizer.get_vocab_size() <= 1 << 16 else "I"
         self.words: dict[str, bytes] = {}
-        self.parts: dict[str, list[int]] = {}
+        self.parts: dict[str, bytes] = {"": b""}
+
+    def _library(self, texts: list[str]) -> list[bytes]:
+        return [array(self.kind, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _library(self, texts: list[str]) -> list[list[int]]:
-        return [e.ids for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+    def _letters(self, run: str) -> bytes:
+        return array(self.kind, [t.id for t in self.model.tokenize(run.encode().decode("latin-1").translate(self.characters))]).tobytes()
 
     def _learn(self, words: list[str]) -> None:
-        cut = [m.groups() if (m := _PLAIN.fullmatch(w)) else (w,) for w in words]
-        cut = [(c[0].lower(), c[1]) if len(c) == 2 else c for c in cut]
-        new = list({p for c in cut for p in c if p} - self.parts.keys())
-        if len(self.parts) + len(new) > KEPT_WORDS:
-            self.parts.clear()
-            new = list({p for c in cut for p in c if p})
-        self.parts.update(zip(new, self._library(new)))
-        parts = self.parts
-        parts[""] = []
-        for w, c in zip(words, cut):
-            ids = parts[c[0]] if len(c) == 1 or not c[1] else parts[c[0]] + parts[c[1]]
-            self.words[w] = np.array(ids, self.kind).tobytes()
+        if len(self.parts) > KEPT_PARTS:
+            self.parts = {"": b""}
+        parts, out = self.parts, self.words
+        odd = []
+        for w in words:
+            core = w.rstrip(CLOSING)
+            tail = w[len(core) :]
+            if core.isalpha() and (core.isascii() or _LATIN.fullmatch(core)):
+                core = core.lower()
+                if core not in parts:
+                    parts[core] = self._letters(core)
+                if tail not in parts:
+                    parts[tail] = self._library([tail])[0]
+                out[w] = parts[core] + parts[tail]
+            else:
+                odd.append(w)
+        out.update(zip(odd, self._library(odd)))
 
     def encode(self, texts: Sequence[str], end_id: int | None = None) -> list[np.ndarray]:
         split = [t.replace("\n", " ").split(" ") for t in texts]
         new = set().union(*split) - self.words.keys()
         if len(self.words) + len(new) > KEPT_WORDS:
-            self.words.clear()
+            self.words = {}
             new = set().union(*split)
         if new:
             self._learn(list(new))
-        end = np.array([] if end_id is None else [end_id], self.kind).tobytes()
-        words = self.words
-        return [np.frombuffer(b"".join([words[w] for w in ws]) + end, self.kind) for ws in split]
+        end = array(self.kind, [] if end_id is None else [end_id]).tobytes()
+        word = self.words.__getitem__
+        kind = np.uint16 if self.kind == "H" else np.uint32
+        return [np.frombuffer(b"".join(map(word, ws)) + end, kind) for ws in split]
 
 
 _tokenizers: dict[str, WordTokenizer] = {}
