@@ -120,7 +120,7 @@ _powers: list[np.ndarray] = []
 
 def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
     if not _powers or len(_powers[0]) < n:
-        size = max(n, 1 << 20)
+        size = max(n, 1 << 16)
         _powers[:] = []
         for base in (_ODD, _INVERSE):
             p = np.full(size, base, np.uint64)

@@ -41,6 +41,8 @@ FREQUENT = 16
 MOST_FREQUENT = 1 << 20
 LONG_RUN = 64
 BLOCK = 256
+#: Bytes of text that a task hashes at once, and shingles or prefix entries that it gathers before it sends them.
+SLICE, MOST_HELD, MOST_ENTRIES = 1 << 20, 1_000_000, 400_000
 #: Ids of sets to verify that may be broadcast to the scan of their texts; more of them meet it in a join.
 MOST_BROADCAST_IDS = 2_000_000
 _K1, _K2 = np.uint64(0x9FB21C651E98DF25), np.uint64(0xD6E8FEB86659FD93)
@@ -127,10 +129,10 @@ def frequent_fingerprints(texts: DataFrame, parts: int, over: int, most: int) ->
             rows = [(p, _low_bytes(c[0], 3)) for p, c in _dealt(part, parts, low)]
             return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary())], ["part", "low"])
 
-        for b in text_slices(batches):
+        for b in text_slices(batches, SLICE):
             h, _ = shingle_sets(b.column("text"))
             held.append(h)
-            if sum(map(len, held)) > 3_000_000:
+            if sum(map(len, held)) > MOST_HELD:
                 yield flush()
                 held.clear()
         if sum(map(len, held)):
@@ -167,7 +169,7 @@ def sets_and_prefixes(texts: DataFrame, frequent: np.ndarray, parts: int) -> Dat
 
     def run(batches):
         frequent = shared.value
-        for b in text_slices(batches):
+        for b in text_slices(batches, SLICE):
             h, offsets = shingle_sets(b.column("text"))
             n = np.diff(offsets)
             row = np.repeat(np.arange(len(n)), n)
@@ -231,7 +233,7 @@ def group_pairs(sets: DataFrame, parts: int) -> DataFrame:
                 seen.add(g)
                 t = np.frombuffer(blob, np.uint64)
                 held.append((t, np.full(len(t), g, np.int64), np.full(len(t), m, np.int64), np.arange(len(t))))
-            if sum(len(x[0]) for x in held) > 1_000_000:
+            if sum(len(x[0]) for x in held) > MOST_ENTRIES:
                 yield flush()
                 held.clear()
                 seen.clear()
@@ -354,7 +356,7 @@ def verified_links(texts: DataFrame, members: DataFrame) -> DataFrame:
     chosen = texts.join(F.broadcast(wanted) if n <= MOST_BROADCAST_IDS else wanted, "doc_id", "left_semi")
 
     def hash_sets(batches):
-        for b in text_slices(batches):
+        for b in text_slices(batches, SLICE):
             h, offsets = shingle_sets(b.column("text"))
             blobs = [h[x:y].tobytes() for x, y in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(blobs, pa.binary())], ["rep", "hashes"])
