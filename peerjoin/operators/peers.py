@@ -19,6 +19,8 @@ def _in_range(item: WindowItem, kind: T.DataType, own: Column, peer: Column) ->
     key, f = item.order_by[0], item.frame
 
     def moved(bound) -> Column:
+        if bound == 0:
+            return own
         if isinstance(bound, str):
             back = bound.startswith("-")
             text = bound.lstrip("-")
@@ -98,13 +100,13 @@ def peer_values(q: NestedWindowQuery, item: WindowItem, df: DataFrame, impl: str
 def _lateral(q: NestedWindowQuery, item: WindowItem, df: DataFrame) -> DataFrame:
     if item.func in RANKS or item.frame or len(item.order_by) > 1:
         raise Unsupported("the lateral form is kept for plain aggregates")
-    on = [f"b.{g} <=> a.{g}" for g in item.partition_by]
+    on = [f"peer.{g} <=> own.{g}" for g in item.partition_by]
     for k in item.order_by:
         if not k.asc or not k.nulls_lead:
             raise Unsupported("the lateral form takes ascending order, NULLs first")
-        on.append(f"(b.{k.col} IS NULL OR b.{k.col} <= a.{k.col})")
-    what = {"count_star": "count(*)", "count_distinct": f"count(DISTINCT b.{item.arg})"}.get(item.func, f"{item.func}(b.{item.arg})")
-    sql = f"SELECT a.*, t.{item.alias} FROM {{left}} a LEFT JOIN LATERAL (SELECT {what} AS {item.alias} FROM {{right}} b WHERE {' AND '.join(on) or 'true'}) t"
+        on.append(f"(peer.{k.col} IS NULL OR peer.{k.col} <= own.{k.col})")
+    what = {"count_star": "count(*)", "count_distinct": f"count(DISTINCT peer.{item.arg})"}.get(item.func, f"{item.func}(peer.{item.arg})")
+    sql = f"SELECT own.*, t.{item.alias} FROM {{left}} own LEFT JOIN LATERAL (SELECT {what} AS {item.alias} FROM {{right}} peer WHERE {' AND '.join(on) or 'true'}) t"
     return df.sparkSession.sql(sql, left=df, right=q.source)
 
 

@@ -140,9 +140,9 @@ def key_topn(q: NestedWindowQuery, impl: str = "group_limit") -> DataFrame:
 
 def _lateral(left: DataFrame, narrow: DataFrame, groups: list[str], n: int, largest: bool) -> DataFrame:
     spark = left.sparkSession
-    on = " AND ".join(f"b.{g} <=> a.{g}" for g in groups) or "true"
+    on = " AND ".join(f"peer.{g} <=> own.{g}" for g in groups) or "true"
     return spark.sql(
-        f"SELECT a.*, t._tok FROM {{left}} a, LATERAL (SELECT b._tok FROM {{narrow}} b WHERE {on} ORDER BY b._tok {'DESC' if largest else 'ASC'} LIMIT {n}) t",
+        f"SELECT own.*, t._tok FROM {{left}} own, LATERAL (SELECT peer._tok FROM {{narrow}} peer WHERE {on} ORDER BY peer._tok {'DESC' if largest else 'ASC'} LIMIT {n}) t",
         left=left, narrow=narrow,
     )
 
@@ -159,9 +159,9 @@ def row_topn(q: NestedWindowQuery) -> DataFrame:
     left = _start(q)
     numbered = left.withColumn("_own", token)
     spark = left.sparkSession
-    on = " AND ".join(f"b.{g} <=> a.{g}" for g in groups) or "true"
+    on = " AND ".join(f"peer.{g} <=> own.{g}" for g in groups) or "true"
     rows = spark.sql(
-        f"SELECT a.*, t.vals FROM {{left}} a, LATERAL (SELECT collect_list(struct(s._tok)) AS vals FROM (SELECT b._tok FROM {{narrow}} b WHERE {on} ORDER BY b._tok {'DESC' if largest else 'ASC'} LIMIT {_needed(q.test)}) s) t",
+        f"SELECT own.*, t.vals FROM {{left}} own, LATERAL (SELECT collect_list(struct(s._tok)) AS vals FROM (SELECT peer._tok FROM {{narrow}} peer WHERE {on} ORDER BY peer._tok {'DESC' if largest else 'ASC'} LIMIT {_needed(q.test)}) s) t",
         left=numbered, narrow=narrow,
     )
     rows = rows.withColumn("vals", F.transform(F.sort_array("vals", asc=not largest), lambda x: x["_tok"]))

@@ -107,7 +107,7 @@ def by(*cols: str) -> tuple[OrderKey, ...]:
 
 def conjuncts(condition: str) -> list[str]:
     """The parts that a condition joins by AND at its top level; the AND of BETWEEN stays."""
-    parts, depth, quote, start, between, at = [], 0, "", 0, 0, 0
+    parts, depth, quote, start, between = [], 0, "", 0, 0
     for m in re.finditer(r"'|\"|`|[()]|\b(?:and|between|case|end)\b", condition, re.IGNORECASE):
         t = m[0].lower()
         if quote:
@@ -119,15 +119,28 @@ def conjuncts(condition: str) -> list[str]:
         elif t in (")", "end"):
             depth -= 1
         elif depth == 0 and t == "between":
-            between += 1
+            # With nothing before it, it is the function of that name.
+            between += bool(condition[start : m.start()].strip())
         elif depth == 0 and t == "and":
             if between:
                 between -= 1
             else:
                 parts.append(condition[start : m.start()].strip())
                 start = m.end()
-        at = m.end()
-    return [p for p in [*parts, condition[start:].strip()] if p]
+    parts = [p for p in [*parts, condition[start:].strip()] if p]
+    if len(parts) == 1 and _enclosed(parts[0]):
+        return conjuncts(parts[0][1:-1])
+    return [c for p in parts for c in (conjuncts(p) if len(parts) > 1 and _enclosed(p) else [p])]
+
+
+def _enclosed(text: str) -> bool:
+    """Whether one pair of brackets holds all of text."""
+    depth = 0
+    for i, c in enumerate(text):
+        depth += (c == "(") - (c == ")")
+        if depth == 0:
+            return c == ")" and i == len(text) - 1
+    return False
 
 
 def split_outer(condition: str, items: tuple[WindowItem, ...]) -> tuple[str | None, RankTest | None, str | None]:
