@@ -37,7 +37,7 @@ LEXICON = 4000
 STEMS = (4, 5, 6, 7)
 NEAR = 4
 FEATURES = ("log_words", "insult_rate", "insult_count", "word_rate", "word_count", "stem_rate", "stem_count", "weight_rate", "near_second", "second_rate", "capital_rate", "capital_words", "shout_rate", "punctuation_rate", "obfuscated_rate", "drawn_out_rate")
-_NO_CAPITALS = dict.fromkeys(range(ord("A"), ord("Z") + 1))
+_CAPITAL = re.compile("[A-Z]+")
 _ODD_INSIDE = re.compile(r"[^\W\d_]+[\d@$!*]+[^\W\d_]")
 _DRAWN_OUT = re.compile(r"([^\W\d_])\1\1")
 
@@ -51,7 +51,7 @@ class Featurizer:
         self.words = {w: v for w, v in entries.items() if not w.endswith("*")}
         self.stems = {w[:-1]: v for w, v in entries.items() if w.endswith("*")}
         self.codes: dict[str, int] = {}
-        self.facts: list[tuple[float, ...]] = []
+        self.table = np.zeros((0, 8), np.float32)
 
     def _facts(self, token: str) -> tuple[float, ...]:
         w = token.lower()
@@ -64,48 +64,43 @@ class Featurizer:
 
     def __call__(self, texts: list[str]) -> np.ndarray:
         out = np.zeros((len(texts), len(FEATURES)))
-        if len(self.facts) > self.MOST_KEPT:
-            self.codes.clear()
-            self.facts.clear()
-        codes, facts = self.codes, self.facts
-        for i, text in enumerate(texts):
-            tokens = TOKEN.findall(text)
-            for t in set(tokens) - codes.keys():
-                codes[t] = len(facts)
-                facts.append(self._facts(t))
-            out[i, 0] = math.log1p(len(tokens))
-            if tokens:
-                out[i, 1:] = self._row(text, np.fromiter(map(codes.__getitem__, tokens), np.int64, len(tokens)))
+        if len(self.codes) > self.MOST_KEPT:
+            self.codes, self.table = {}, np.zeros((0, 8), np.float32)
+        tokens = [TOKEN.findall(t) for t in texts]
+        codes = self.codes
+        new = list(set().union(*tokens) - codes.keys())
+        if new:
+            codes.update(zip(new, range(len(codes), len(codes) + len(new))))
+            self.table = np.concatenate([self.table, np.array([self._facts(t) for t in new], np.float32)])
+        sizes = np.fromiter(map(len, tokens), np.int64, len(tokens))
+        flat = np.fromiter((codes[t] for own in tokens for t in own), np.int64, int(sizes.sum()))
+        out[:, 0] = np.log1p(sizes)
+        full = np.flatnonzero(sizes)
+        if len(full):
+            facts = self.table[flat]
+            begins = (np.cumsum(sizes) - sizes)[full]
+            sums = np.add.reduceat(facts, begins, axis=0, dtype=np.float64)
+            for i, a, s in zip(full.tolist(), begins.tolist(), sums):
+                out[i, 1:] = self._row(texts[i], facts[a : a + sizes[i]], s)
         return out
 
-    def _row(self, text: str, codes: np.ndarray) -> list[float]:
-        n = len(codes)
-        table_ = self._table()
-        sums = table_[codes]
-        insult, word, stem, weight, second, capital, odd, drawn = sums.sum(axis=0)
+    @staticmethod
+    def _row(text: str, facts: np.ndarray, sums: np.ndarray) -> list[float]:
+        n = len(facts)
+        insult, word, stem, weight, second, capital, odd, drawn = sums.tolist()
         near = 0
         if second and insult + word + stem:
-            hits = np.flatnonzero(sums[:, :3].any(axis=1))
-            you = np.flatnonzero(sums[:, 4])
+            hits = np.flatnonzero(facts[:, :3].any(axis=1))
+            you = np.flatnonzero(facts[:, 4])
             at = np.searchsorted(you, hits)
             before, after = hits - you[np.maximum(at - 1, 0)], you[np.minimum(at, len(you) - 1)] - hits
             near = int(((np.abs(before) <= NEAR) | (np.abs(after) <= NEAR)).sum())
         length = max(1, len(text))
         marks = text.count("!") + text.count("?")
         points = marks + text.count(".") + text.count(",") + text.count(";") + text.count(":")
-        capitals = len(text) - len(text.translate(_NO_CAPITALS))
+        capitals = length - len(_CAPITAL.sub("", text)) if text else 0
         return [insult / n, insult, word / n, word, stem / n, stem, weight / n, near, second / n, capitals / length, capital / n, marks / length, points / length, odd / n, drawn / n]
 
-    def _table(self) -> np.ndarray:
-        if getattr(self, "_built", None) is None or self._size != len(self.facts):
-            old = getattr(self, "_built", None)
-            if old is not None and len(old) and self._size < len(self.facts):
-                self._built = np.concatenate([old, np.array(self.facts[self._size :], np.float32)])
-            else:
-                self._built = np.array(self.facts, np.float32)
-            self._size = len(self.facts)
-        return self._built
-
 
 def sample_labelled(docs: DataFrame, labels: DataFrame, most_rows: int) -> DataFrame:
     """doc_id, text, toxic (0 or 1): a bounded sample of rows with a label, as many toxic as not where possible."""
