@@ -49,4 +49,4 @@ def _agree(spark, folder):
 
 add("measure_differences", _agree, "SELECT * FROM (VALUES ('group_extreme', 0), ('group_nth', 0), ('key_topn', 0)) AS t(strategy, different)")
 _TEXTS = [(2019, "SELECT rank() OVER (PARTITION BY a ORDER BY b) FROM t"), (2019, "SELECT 1"), (2020, "select sum(x) over (order by y), lag(x) over (order by y) from t"), (2020, "SELECT row_number ( ) OVER (ORDER BY z) FROM u"), (2020, "SELECT count(*) FROM t")]
-add("usage_census", lambda spark, _: usage_census(spark.createDataFrame(_TEXTS, "year int, sql string"), "sql", "year"), "SELECT * FROM (VALUES (2019, 'any', 1, 50.0), (2020, 'any', 2, 66.67), (2019, 'rank', 1, NULL), (2020, 'sum', 1, NULL), (2020, 'lag', 1, NULL), (2020, 'row_number', 1, NULL)) AS t(year, func, n, pct)")
+add("usage_census", lambda spark, _: usage_census(spark.createDataFrame(_TEXTS, "year int, sql string"), "sql", "year"), "SELECT * FROM (VALUES (2019, 'any', 1, CAST(50.0 AS DOUBLE)), (2020, 'any', 2, CAST(66.67 AS DOUBLE)), (2019, 'rank', 1, NULL), (2020, 'sum', 1, NULL), (2020, 'lag', 1, NULL), (2020, 'row_number', 1, NULL)) AS t(year, func, n, pct)")
