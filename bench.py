@@ -33,18 +33,19 @@ HEADLINE = (
 def grid(spark: SparkSession) -> tuple[dict, dict]:
     facts = TableFacts((frozenset(["a"]),), frozenset(["a", "b", "c"]))
     found, policies = {}, {}
-    for share in (0.01, 1, 10):
-        source = grid_range(spark, ROWS, share).cache()
+    for share, padded in ((0.01, False), (1, False), (10, False), (0.01, True), (1, True)):
+        source = grid_range(spark, ROWS, share, padded).cache()
         source.count()
+        carry = ("a", "b", "c", *(("padding",) if padded else ()))
         cases = {
             "pergroup": (WindowItem("row_number", None, ("b",), by("a")), "w = 1", ("sort_window_pure", "sort_window", "group_extreme", "group_argmin", "key_topn")),
             "nth5": (WindowItem("rank", None, ("b",), by("a")), "w = 5", ("sort_window_pure", "sort_window", "group_nth", "key_topn")),
             "aggsel": (WindowItem("min", "a", ("b",), by("c")), "c < 4", ("sort_window", "peer_agg", "restricted_window")),
         }
         for name, (item, outer, strategies) in cases.items():
-            q = nested(source, ("a", "b", "c"), item, outer, facts)
+            q = nested(source, carry, item, outer, facts)
             times = {s: best_of(lambda s=s, q=q: RUN[s](q), RUNS)[0] for s in strategies}
-            found[f"{name}_{share}"] = {"s": {k: round(v, 3) for k, v in times.items()}, "ratio": {k: round(times[strategies[0]] / v, 2) for k, v in times.items()}}
+            found[f"{name}_{share}{'_padded' * padded}"] = {"s": {k: round(v, 3) for k, v in times.items()}, "ratio": {k: round(times[strategies[0]] / v, 2) for k, v in times.items()}}
             stats = collect_stats(q, int(CPUS))
             for policy in ("linear", "selfjoin", "cost"):
                 picked = choose(q, policy, stats)
