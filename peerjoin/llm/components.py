@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -13,15 +17,56 @@ def _mark(links: DataFrame) -> tuple[int, int]:
     return row[0], int(row[1] or 0)
 
 
+#: Links that a task contracts at once.
+MOST_LOCAL = 1_000_000
+
+
+def local_stars(hi: np.ndarray, lo: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(node, least node of its component) for these links alone, each node but the least ones once."""
+    nodes, at = np.unique(np.concatenate([hi, lo]), return_inverse=True)
+    a, b = at[: len(hi)], at[len(hi) :]
+    root = np.arange(len(nodes))
+    while True:
+        x, y = root[a], root[b]
+        apart = x != y
+        if not apart.any():
+            break
+        np.minimum.at(root, np.maximum(x, y)[apart], np.minimum(x, y)[apart])
+        while (root != (up := root[root])).any():
+            root = up
+    moved = root != np.arange(len(nodes))
+    return nodes[moved], nodes[root[moved]]
+
+
+def _contracted(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    held: list[tuple[np.ndarray, np.ndarray]] = []
+
+    def stars() -> pa.RecordBatch:
+        hi, lo = local_stars(*(np.concatenate(x) for x in zip(*held)))
+        held.clear()
+        return pa.RecordBatch.from_arrays([pa.array(hi), pa.array(lo)], ["hi", "lo"])
+
+    for b in batches:
+        held.append((b.column("hi").to_numpy(), b.column("lo").to_numpy()))
+        if sum(len(x[0]) for x in held) > MOST_LOCAL:
+            yield stars()
+    if held:
+        yield stars()
+
+
 def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
     """links: columns a, b (long). Returns node, label for every node that has a link: the least node that it reaches.
 
-    A round hangs every node's larger neighbours on its least neighbour, then every node's smaller ones and itself on the
-    least of these; links only shrink towards the least node and the number of rounds grows with the logarithm of a
-    component's width. A node's links are counted with map-side partials and joined, never gathered. Each round is
-    written to the shared folder and the one before deleted. Loops and repeated links are dropped.
+    First each task contracts the links that it reads, a bounded number at once, to stars of their own; that settles
+    small graphs and shortens long chains. Then a round hangs every node's larger neighbours on its least neighbour, and
+    every node's smaller ones and itself on the least of these; links only shrink towards the least node and the number of
+    rounds grows with the logarithm of a component's width. A node's links are counted with map-side partials and
+    joined, never gathered. Each round is written to the shared folder and the one before deleted. Loops and repeated
+    links are dropped.
     """
-    stars = written(links.where("a <> b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct(), "links")
+    first = written(links.where("a <> b").select(F.greatest("a", "b").alias("hi"), F.least("a", "b").alias("lo")).distinct(), "links")
+    stars = written(first.mapInArrow(_contracted, "hi long, lo long"), "links")
+    forget(first)
     mark = _mark(stars)
     for _ in range(most_rounds):
         both = stars.select(F.col("hi").alias("u"), F.col("lo").alias("v")).unionByName(stars.select(F.col("lo").alias("u"), F.col("hi").alias("v")))
