@@ -53,7 +53,7 @@ for _name, _lo, _hi in (("rows_both", -2, 2), ("rows_preceding", -3, -1), ("rows
 for _f in ("rank", "dense_rank"):
     for _src, _alpha, _facts in (("orders", ORDERS, SOLID), ("events", EVENTS, SOLID), ("lineitem", LINES, TableFacts((), frozenset(["b", "c", "id", "v"])))):
         _cols = ("b", "c", "id", "ln", "v") if _src == "lineitem" else ("b", "c", "id", "v")
-        for _tag, _test in (("eq1", "w = 1"), ("eqn", "w = 5"), ("ltn", "w < 5")):
+        for _tag, _test in (("eq1", "w = 1"), ("eqn", "w = 3" if _src == "events" and _f == "dense_rank" else "w = 5"), ("ltn", "w < 5")):
             _s = ONE if _tag == "eq1" else TOP
             # Peers and per-row values cost the square of a group; few event types make large groups.
             _s = [x for x in _s if x not in ("row_topn", "peer_agg")] if _src != "orders" else _s

@@ -109,7 +109,7 @@ add("arr_sort_slice", on("embeddings", lambda d: d.select("vec_id", F.slice(F.so
 add("arr_explode", on("embeddings", lambda d: d.select("label", F.explode("embedding").alias("x")).groupBy("label").agg(F.count("*").alias("n"), F.count_if(F.col("x") > 0).alias("positive"))), "SELECT label, count(*) AS n, count(*) FILTER (WHERE x > 0) AS positive FROM (SELECT label, unnest(embedding) AS x FROM embeddings) t GROUP BY label")
 add("arr_transform_norm", on("embeddings", lambda d: d.select("vec_id", F.round(F.sqrt(F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x.cast("double"))), 3).alias("norm"))), "SELECT vec_id, round(sqrt(list_sum(list_transform(embedding, lambda x: CAST(x AS DOUBLE) * CAST(x AS DOUBLE)))), 3) AS norm FROM embeddings")
 add("json_props", on("events", lambda d: d.groupBy(F.get_json_object("props", "$.k").cast("long").alias("k")).agg(F.count("*").alias("n"))), "SELECT CAST(json_extract_string(props, '$.k') AS BIGINT) AS k, count(*) AS n FROM events GROUP BY 1")
-both("sub_scalar", "SELECT o_orderkey FROM {orders} WHERE o_totalprice > (SELECT avg(o_totalprice) * 2 FROM {orders})")
+both("sub_scalar", "SELECT o_orderkey FROM {orders} WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.7 FROM {orders})")
 both("sub_exists", "SELECT s_suppkey FROM {supplier} WHERE EXISTS (SELECT 1 FROM {lineitem} WHERE l_suppkey = s_suppkey AND l_quantity > 49)")
 both("sub_in", "SELECT o_orderkey FROM {orders} WHERE o_custkey IN (SELECT c_custkey FROM {customer} WHERE c_mktsegment = 'BUILDING')")
 both("cte_reuse", "WITH t AS (SELECT o_custkey, count(*) AS n FROM {orders} GROUP BY o_custkey) SELECT a.o_custkey, a.n FROM t a JOIN (SELECT max(n) AS most FROM t) b ON a.n = b.most")
