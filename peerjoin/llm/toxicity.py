@@ -18,6 +18,7 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -45,7 +46,7 @@ _DRAWN_OUT = re.compile(r"([^\W\d_])\1\1")
 class Featurizer:
     """Features of texts, given the learnt entries: word or stem with '*' -> weight. Facts of words are kept once found."""
 
-    MOST_KEPT = 300_000
+    MOST_KEPT = 700_000
 
     def __init__(self, entries: dict[str, float]):
         self.words = {w: v for w, v in entries.items() if not w.endswith("*")}
@@ -55,12 +56,13 @@ class Featurizer:
 
     def _facts(self, token: str) -> tuple[float, ...]:
         w = token.lower()
-        stem = max((self.stems[w[:k]] for k in STEMS if len(w) > k and w[:k] in self.stems), default=0.0)
+        n, stem = len(w), 0.0
+        for k in STEMS:
+            if n > k:
+                stem = max(stem, self.stems.get(w[:k], 0.0))
         own = self.words.get(w, 0.0)
-        return (
-            w in INSULTS, own > 0, stem > 0, max(own, stem), w in SECOND_PERSON,
-            len(token) > 1 and token.isupper(), bool(_ODD_INSIDE.search(token)), bool(_DRAWN_OUT.search(w)),
-        )
+        odd = not token.isalpha() and _ODD_INSIDE.search(token) is not None
+        return (w in INSULTS, own > 0, stem > 0, max(own, stem), w in SECOND_PERSON, n > 1 and token.isupper(), odd, _DRAWN_OUT.search(w) is not None)
 
     def __call__(self, texts: list[str]) -> np.ndarray:
         out = np.zeros((len(texts), len(FEATURES)))
@@ -73,7 +75,7 @@ class Featurizer:
             codes.update(zip(new, range(len(codes), len(codes) + len(new))))
             self.table = np.concatenate([self.table, np.array([self._facts(t) for t in new], np.float32)])
         sizes = np.fromiter(map(len, tokens), np.int64, len(tokens))
-        flat = np.fromiter((codes[t] for own in tokens for t in own), np.int64, int(sizes.sum()))
+        flat = np.fromiter(map(codes.__getitem__, chain.from_iterable(tokens)), np.int64, int(sizes.sum()))
         out[:, 0] = np.log1p(sizes)
         full = np.flatnonzero(sizes)
         if len(full):
