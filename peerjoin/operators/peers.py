@@ -89,6 +89,12 @@ def peer_values(q: NestedWindowQuery, item: WindowItem, df: DataFrame, impl: str
             on = on & _in_range(item, q.source.schema[keys[0]].dataType, F.col(f"_p_{keys[0]}"), F.col(keys[0]))
         else:
             on = on & before(F.col("_tok"), F.col("_own"), largest, strict=item.func in RANKS)
+    if item.func == "count_distinct" and ordered and not item.frame:
+        # A value counts from its first place on: one peer a value, and a plain count.
+        first = (F.max if largest else F.min)("_tok").alias("_tok")
+        peers = peers.where(F.col(item.arg).isNotNull()).withColumn("_val", F.col(item.arg)).groupBy(*groups, "_val").agg(first).withColumn("_peer", F.lit(1))
+        met = probes.join(peers, on, "left").groupBy(*[f"_p_{c}" for c in own_cols]).agg(F.count("_peer").alias(item.alias))
+        return null_safe_join(df, met, own_cols, "_p_", q.facts)
     met = probes.join(peers, on, "left")
     if item.func == "dense_rank" and ordered:
         # Distinct values first, which combines before the shuffle.

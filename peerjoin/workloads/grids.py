@@ -19,6 +19,10 @@ GRID = TableFacts((frozenset(["a"]),), frozenset(["a", "b", "c"]))
 TOP = ("sort_window", "sort_window_pure", "group_nth", "key_topn", "peer_agg")
 ONE = ("sort_window", "sort_window_pure", "group_extreme", "group_nth", "key_topn", "row_topn", "peer_agg")
 
+#: Outer conditions where restricting groups is the feature. Both keep a share of the rows that doesn't change with the table's size.
+LATE = "c >= TIMESTAMP '2001-06-15'"
+SOME_GROUPS = "b < 20"
+
 # Window functions: the window form and the form without it.
 _CARRY = ("b", "c", "id")
 for _f in ("rank", "dense_rank"):
@@ -43,11 +47,13 @@ for _name, _func, _frame in (
     ("range_interval", "count_star", _MONTH), ("range_both", "sum", Frame("range", "-INTERVAL 30 DAY", "INTERVAL 30 DAY")), ("range_following", "max", Frame("range", 0, "INTERVAL 60 DAY")), ("range_unbounded", "count_star", Frame("range", None, "INTERVAL 10 DAY")),
 ):
     _item = WindowItem(_func, None if _func == "count_star" else "v", ("b",), by("c^"), _frame)
-    add_nested(f"frame_{_name}", ORDERS_NULLS, _CARRY, _item, "id < 9000", ("sort_window", "peer_agg", "restricted_window"), KEYED)
-add_nested("frame_distinct_count", ORDERS_NULLS, _CARRY, WindowItem("count_distinct", "v", ("b",), by("c^"), None), "id < 2000", ("peer_agg",), KEYED)
+    add_nested(f"frame_{_name}", ORDERS_NULLS, _CARRY, _item, None, ("sort_window", "peer_agg"), KEYED)
+    add_nested(f"frame_{_name}", ORDERS_NULLS, _CARRY, _item, SOME_GROUPS, ("restricted_window",), KEYED)
+add_nested("frame_distinct_count", ORDERS_NULLS, _CARRY, WindowItem("count_distinct", "v", ("b",), by("c^"), None), None, ("peer_agg",), KEYED)
 for _name, _lo, _hi in (("rows_both", -2, 2), ("rows_preceding", -3, -1), ("rows_following", 1, 2), ("rows_unbounded", None, 0), ("rows_to_end", 0, None)):
     _item = WindowItem("sum", "v", ("b",), by("c", "id"), Frame("rows", _lo, _hi))
-    add_nested(f"frame_{_name}", ORDERS, _CARRY, _item, "id < 9000", ("sort_window", "rows_frame_join", "restricted_window"), SOLID, more={"rows_frame_join": rows_frame_join})
+    add_nested(f"frame_{_name}", ORDERS, _CARRY, _item, None, ("sort_window", "rows_frame_join"), SOLID, more={"rows_frame_join": rows_frame_join})
+    add_nested(f"frame_{_name}", ORDERS, _CARRY, _item, LATE, ("restricted_window",), SOLID)
 
 # Rank tests: three functions, three tests, tied and untied orders.
 for _f in ("rank", "dense_rank"):
@@ -74,12 +80,13 @@ for _lead in ("first", "last"):
 for _f in ("min", "max", "sum", "avg", "count", "count_distinct"):
     for _shape, _groups, _order in (("pb", ("b",), ()), ("pbob", ("b",), ("c",)), ("ob", (), ("c",)), ("none", (), ())):
         _item = WindowItem(_f, "v", _groups, by(*_order))
-        _s = ["peer_agg"] if _f == "count_distinct" else ["sort_window", "peer_agg", *(["restricted_window"] if _groups else [])]
-        add_nested(f"agg_{_f}_{_shape}", ORDERS, ("b", "c", "id"), _item, "id < 120", _s, SOLID)
+        add_nested(f"agg_{_f}_{_shape}", ORDERS, ("b", "c", "id"), _item, None, ["peer_agg"] if _f == "count_distinct" else ["sort_window", "peer_agg"], SOLID)
+        if _groups and _f != "count_distinct":
+            add_nested(f"agg_{_f}_{_shape}", ORDERS, ("b", "c", "id"), _item, LATE, ["restricted_window"], SOLID)
 for _f in ("sum", "count_star", "avg", "min", "max"):
     _item = WindowItem(_f, None if _f == "count_star" else "v", ("b",), by("c"))
-    add_nested(f"agg_{_f}_blocks", EVENTS, ("b", "c", "id"), _item, "id < 500", ("blocked",), SOLID, more={"blocked": partial(blocked_prefix_agg, width=8)})
-add_nested("agg_sum_lateral", ORDERS, ("b", "c", "id"), WindowItem("sum", "v", ("b",)), "id < 2000", ("peer_agg_lateral", "peer_agg_row_join"), SOLID)
+    add_nested(f"agg_{_f}_blocks", EVENTS, ("b", "c", "id"), _item, None, ("blocked",), SOLID, more={"blocked": partial(blocked_prefix_agg, width=8)})
+add_nested("agg_sum_lateral", ORDERS, ("b", "c", "id"), WindowItem("sum", "v", ("b",)), None, ("peer_agg_lateral", "peer_agg_row_join"), SOLID)
 
 # The per-group grid: one row a group by its unique column.
 for _tab, _padded in (("rtab", False), ("ptab", True)):
@@ -111,12 +118,14 @@ assert 2048 in BOUNDS
 
 # Several values in one query; ranks put back; the choice by each policy.
 _PAIR = (WindowItem("sum", "v", ("b",), by("c"), alias="s"), WindowItem("count_star", None, ("b",), alias="n"), WindowItem("max", "v", (), alias="top"))
-add_nested("multi_window", ORDERS, ("b", "id"), _PAIR, "id < 400", ("sort_window", "peer_agg"), SOLID)
-add_nested("multi_window_test", ORDERS, ("b", "id"), (WindowItem("rank", None, ("b",), by("c")), WindowItem("sum", "v", ("b",), alias="s")), "w = 1 AND id < 4000", ("sort_window", "peer_agg", "restricted_window"), SOLID)
+add_nested("multi_window", ORDERS, ("b", "id"), _PAIR, None, ("sort_window", "peer_agg"), SOLID)
+add_nested("multi_window_test", ORDERS, ("b", "id"), (WindowItem("rank", None, ("b",), by("c")), WindowItem("sum", "v", ("b",), alias="s")), "w = 1", ("sort_window", "peer_agg"), SOLID)
+add_nested("multi_window_test", ORDERS, ("b", "id"), (WindowItem("rank", None, ("b",), by("c")), WindowItem("sum", "v", ("b",), alias="s")), "w = 1 AND b % 50 = 7", ("restricted_window",), SOLID)
 for _tag, _test in (("eq1", "w = 1"), ("eqn", "w = 3"), ("ltn", "w < 4")):
     _s = ("group_nth", "key_topn", *(("group_extreme",) if _tag == "eq1" else ()))
-    add_nested(f"keep_rank_{_tag}", ORDERS, ("b", "c", "id"), WindowItem("rank", None, ("b",), by("c")), f"{_test} AND id < 8000", _s, SOLID, keep_rank=True)
-add_nested("mixed_condition", ORDERS, ("b", "c", "id", "v"), WindowItem("avg", "v", ("b",)), "5 * v < w AND id < 9000", ("sort_window", "peer_agg", "restricted_window"), SOLID)
+    add_nested(f"keep_rank_{_tag}", ORDERS, ("b", "c", "id"), WindowItem("rank", None, ("b",), by("c")), _test, _s, SOLID, keep_rank=True)
+add_nested("mixed_condition", ORDERS, ("b", "c", "id", "v"), WindowItem("avg", "v", ("b",)), "5 * v < w", ("sort_window", "peer_agg"), SOLID)
+add_nested("mixed_condition", ORDERS, ("b", "c", "id", "v"), WindowItem("avg", "v", ("b",)), f"5 * v < w AND {LATE}", ("restricted_window",), SOLID)
 for _policy in ("linear", "selfjoin", "cost", "rule", "oracle", "adaptive"):
     add_choice(f"choose_{_policy}", grid_sql(150), ("a", "b", "c"), WindowItem("min", "a", ("b",), by("c")), "c < 32", _policy, GRID)
     add_choice(f"choose_{_policy}_pergroup", grid_sql(150), ("a", "b", "c"), WindowItem("rank", None, ("b",), by("a")), "w = 1", _policy, GRID)

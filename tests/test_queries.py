@@ -1,5 +1,7 @@
 """A spread of the registered queries against their SQL; the driver compares all of them."""
 
+import re
+
 import pytest
 
 from peerjoin.workloads import ORACLES, QUERIES
@@ -21,3 +23,17 @@ def test_approximate_distinct_is_close(spark, folder):
 def test_every_query_has_a_name_of_its_own_and_sql():
     assert set(ORACLES) <= set(QUERIES)
     assert set(QUERIES) - set(ORACLES) == {"agg_approx_distinct"}
+
+
+def test_no_query_is_cut_by_a_fixed_id():
+    assert [n for n, sql in ORACLES.items() if re.search(r"\bid\s*(<|<=|BETWEEN)\s*\d", sql)] == []
+
+
+@pytest.mark.parametrize("name", ["agg_sum_ob_peer_agg", "agg_count_distinct_pbob_peer_agg", "frame_range_interval_peer_agg", "frame_rows_both_rows_frame_join", "multi_window_peer_agg", "agg_sum_lateral_peer_agg_lateral"])
+def test_every_order_has_a_value_equal_to_the_sql(name, spark, folder, same_as_sql):
+    assert same_as_sql(QUERIES[name](spark, folder), ORACLES[name]) == spark.read.parquet(f"{folder}/orders.parquet").count()
+
+
+def test_restricted_windows_touch_some_groups_alone(spark, folder, same_as_sql):
+    for name in ("agg_sum_pb_restricted_window", "frame_range_both_restricted_window", "frame_rows_both_restricted_window", "multi_window_test_restricted_window"):
+        assert 0 < same_as_sql(QUERIES[name](spark, folder), ORACLES[name]) < 750
