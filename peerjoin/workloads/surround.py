@@ -82,7 +82,7 @@ both("agg_rollup", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM {linei
 add("agg_pivot", on("lineitem", lambda d: d.groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).count()), "SELECT l_returnflag, nullif(count(*) FILTER (WHERE l_linestatus = 'F'), 0) AS \"F\", nullif(count(*) FILTER (WHERE l_linestatus = 'O'), 0) AS \"O\" FROM lineitem GROUP BY l_returnflag")
 add("agg_approx_distinct", on("orders", lambda d: d.agg(F.approx_count_distinct("o_custkey", 0.02).alias("customers"))))
 both("agg_percentile", "SELECT o_orderstatus, median(o_orderkey) AS mid FROM {orders} GROUP BY o_orderstatus")
-both("sort_multi_nulls", "SELECT g, o_orderkey, row_number() OVER (ORDER BY g DESC NULLS FIRST, o_orderkey) AS place FROM (SELECT nullif(o_custkey % 5, 0) AS g, o_orderkey FROM {orders}) t ORDER BY g DESC NULLS FIRST, o_orderkey LIMIT 200")
+both("sort_multi_nulls", "SELECT g, o_orderkey, row_number() OVER (ORDER BY g DESC NULLS FIRST, o_orderkey) AS place FROM (SELECT nullif(o_custkey % 5, 0) AS g, o_orderkey FROM {orders}) t ORDER BY g DESC NULLS FIRST, o_orderkey")
 both("topk_global", "SELECT o_orderkey, o_totalprice FROM {orders} ORDER BY o_totalprice DESC, o_orderkey LIMIT 50")
 
 
@@ -97,7 +97,8 @@ both("limit_offset", "SELECT o_orderkey FROM {orders} ORDER BY o_orderkey LIMIT
 _KEYS = "(SELECT c_custkey AS k FROM {customer} WHERE c_nationkey < 12)", "(SELECT o_custkey AS k FROM {orders} WHERE o_orderstatus = 'F')"
 for _name, _op in (("union_all", "UNION ALL"), ("union", "UNION"), ("intersect", "INTERSECT"), ("except", "EXCEPT"), ("except_all", "EXCEPT ALL"), ("intersect_all", "INTERSECT ALL")):
     both(f"set_{_name}", f"SELECT k FROM {_KEYS[0]} a {_op} SELECT k FROM {_KEYS[1]} b")
-both("str_normalize", "SELECT doc_id, lower(trim(substr(text, 1, 40))) AS head, length(text) AS n, concat(lang, '-', source) AS tag, lpad(CAST(doc_id AS VARCHAR(20)), 8, '0') AS id8 FROM {documents}")
+both("str_normalize", "SELECT doc_id, lower(trim(text)) AS normal, length(text) AS n, concat(lang, '-', source) AS tag, lpad(CAST(doc_id AS VARCHAR(20)), 8, '0') AS id8 FROM {documents}")
+both("str_substr", "SELECT p_partkey, lower(trim(substr(p_name, 1, 8))) AS head FROM {part}")
 add("str_regexp", on("documents", lambda d: d.select("doc_id", F.regexp_extract("text", r"([0-9]+)", 1).alias("number"), F.regexp_replace("source", "[0-9]", "#").alias("kind"), F.col("text").rlike("[|]").alias("piped"))), "SELECT doc_id, regexp_extract(text, '([0-9]+)', 1) AS number, regexp_replace(source, '[0-9]', '#', 'g') AS kind, regexp_matches(text, '[|]') AS piped FROM documents")
 add("str_split_count", on("documents", lambda d: d.select("doc_id", F.size(F.split("text", " ")).alias("pieces"))), "SELECT doc_id, len(string_split(text, ' ')) AS pieces FROM documents")
 both("date_trunc_month", "SELECT date_trunc('month', o_orderdate) AS month, count(*) AS n FROM {orders} GROUP BY 1")

@@ -37,3 +37,12 @@ def test_every_order_has_a_value_equal_to_the_sql(name, spark, folder, same_as_s
 def test_restricted_windows_touch_some_groups_alone(spark, folder, same_as_sql):
     for name in ("agg_sum_pb_restricted_window", "frame_range_both_restricted_window", "frame_rows_both_restricted_window", "multi_window_test_restricted_window"):
         assert 0 < same_as_sql(QUERIES[name](spark, folder), ORACLES[name]) < 750
+
+
+def test_sorted_and_normalised_rows_are_whole(spark, folder, same_as_sql):
+    tables = {t: spark.read.parquet(f"{folder}/{t}.parquet") for t in ("orders", "documents")}
+    assert same_as_sql(QUERIES["sort_multi_nulls"](spark, folder), ORACLES["sort_multi_nulls"]) == tables["orders"].count()
+    same_as_sql(QUERIES["str_substr"](spark, folder), ORACLES["str_substr"])
+    texts = QUERIES["str_normalize"](spark, folder)
+    same_as_sql(texts, ORACLES["str_normalize"])
+    assert max(len(r["normal"]) for r in texts.collect()) > 40
