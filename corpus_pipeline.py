@@ -3,7 +3,7 @@
 A stage takes (spark, docs, sf_dir) and returns a DataFrame; run() writes it as Parquet into the shared folder and reads
 it back as the next stage's docs. All but the last return the columns of documents.
 
-language: texts without a language (no letter, null) go. exact: one row of each group of equal texts stays. near: of each
+language: each text's language is predicted; texts predicted `und` go, and a null lang takes the prediction. exact: one row of each group of equal texts stays. near: of each
 group of near duplicates the row with the smallest doc_id stays. mix: rows are sampled by raked token weights. tokens:
 every text left is encoded and decoded.
 """

@@ -22,6 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import doc_text, lower_ascii, mod_crc, table, text_bytes, text_slices, unit_hash
 
@@ -162,25 +163,31 @@ def learn(labelled: DataFrame, most_texts: int = 1600, most_languages: int = 100
     return machines
 
 
+def judged_texts(texts: pa.Array, machines: Machines) -> tuple[np.ndarray, np.ndarray]:
+    """Name of the predicted language of each text (`und` for none), and its score."""
+    names = np.array([*machines.languages, "und"], object)
+    data, offsets = text_bytes(texts)
+    known = has_letter(texts, data, offsets) & bool(machines.languages)
+    language, score = np.full(len(texts), len(names) - 1), np.zeros(len(texts))
+    if known.any():
+        buckets = trigram_buckets(data, offsets)
+        full = np.flatnonzero(np.diff(offsets))
+        margins = np.zeros((len(texts), machines.weights.shape[1]), np.float32)
+        for k in range(machines.weights.shape[1]):
+            margins[full, k] = np.add.reduceat(machines.weights[:, k][buckets], offsets[:-1][full], dtype=np.float64)
+        margins /= np.maximum(1, np.diff(offsets))[:, None]
+        best, sure = machines.predict(margins)
+        language[known], score[known] = best[known], sure[known]
+    return names[language], score
+
+
 def predict_languages(docs: DataFrame, machines: Machines) -> DataFrame:
     """doc_id, lang_pred, score."""
-    names = np.array([*machines.languages, "und"], object)
 
     def run(batches):
         for b in text_slices(batches):
-            data, offsets = text_bytes(b.column("text"))
-            known = has_letter(b.column("text"), data, offsets) & bool(machines.languages)
-            language, score = np.full(b.num_rows, len(names) - 1), np.zeros(b.num_rows)
-            if known.any():
-                buckets = trigram_buckets(data, offsets)
-                full = np.flatnonzero(np.diff(offsets))
-                margins = np.zeros((b.num_rows, machines.weights.shape[1]), np.float32)
-                for k in range(machines.weights.shape[1]):
-                    margins[full, k] = np.add.reduceat(machines.weights[:, k][buckets], offsets[:-1][full], dtype=np.float64)
-                margins /= np.maximum(1, np.diff(offsets))[:, None]
-                best, sure = machines.predict(margins)
-                language[known], score[known] = best[known], sure[known]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(names[language], pa.string()), pa.array(score)], ["doc_id", "lang_pred", "score"])
+            language, score = judged_texts(b.column("text"), machines)
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(language, pa.string()), pa.array(score)], ["doc_id", "lang_pred", "score"])
 
     return doc_text(docs).mapInArrow(run, "doc_id long, lang_pred string, score double")
 
@@ -196,22 +203,22 @@ def identify(docs: DataFrame, **how) -> DataFrame:
 
 
 def keep_identified(docs: DataFrame, **how) -> DataFrame:
-    """The rows of docs whose text has a language, with all their columns; texts without one (`und`) go.
+    """The rows of docs whose text is predicted to be in a language, with all their columns; those predicted `und` go.
 
-    The verdict needs the text alone, so it is taken in place, without a join.
+    A null lang takes the prediction. Rows pass through the machines with all their columns, without a join.
     """
     machines = learn(labelled_rows(docs), **how)
     columns = docs.columns
     keyed = docs.withColumn("_row", F.struct(*columns)).select("_row", F.coalesce("text", F.lit("")).alias("text"))
-    schema = keyed.schema
+    schema = T.StructType([keyed.schema["_row"], T.StructField("lang_pred", T.StringType())])
 
     def run(batches):
         for b in text_slices(batches):
-            data, offsets = text_bytes(b.column("text"))
-            known = has_letter(b.column("text"), data, offsets) & bool(machines.languages)
-            yield b.filter(pa.array(known))
+            language, _ = judged_texts(b.column("text"), machines)
+            yield pa.RecordBatch.from_arrays([b.column("_row"), pa.array(language, pa.string())], ["_row", "lang_pred"]).filter(pa.array(language != "und"))
 
-    return keyed.mapInArrow(run, schema).select("_row.*")
+    told = keyed.mapInArrow(run, schema)
+    return told.select(*[F.coalesce("_row.lang", "lang_pred").alias(c) if c == "lang" else F.col("_row")[c].alias(c) for c in columns])
 
 
 def op10_language_id(spark, sf_dir: str) -> DataFrame:
