@@ -23,6 +23,8 @@ from pyspark.sql import functions as F
 from .common import doc_text, mix64, span_hashes, table, text_bytes, text_slices, unit_hash, word_bounds
 
 LEAST_WORDS = 50
+#: Words from which variety is judged window by window.
+LONG = 5000
 SYMBOLS = b"#*$%&|<>"
 
 
@@ -34,6 +36,7 @@ class Texts:
         self.begins, self.ends, self.rows = word_bounds(data, offsets)
         self.n_words = np.bincount(self.rows, minlength=self.n)
         self.hashes = span_hashes(data, self.begins, self.ends)
+        self.lines: tuple[np.ndarray, np.ndarray] | None = None
 
     def per_text(self, mask: np.ndarray) -> np.ndarray:
         total = np.zeros(len(mask) + 1, np.int64)
@@ -48,17 +51,26 @@ class Texts:
         table_[list(SYMBOLS)] = True
         return {"n_words": self.n_words, "word_chars": self.per_text(code_points & ~space), "n_symbols": self.per_text(table_[data]), "n_dup_lines": self.repeated_lines(), "n_repeat_words": self.repeated_windows()}
 
-    def repeated_lines(self) -> np.ndarray:
-        """Lines with a word that equal an earlier line of their text."""
+    def worded_lines(self) -> tuple[np.ndarray, np.ndarray]:
+        """The text and the hash of each line with a word."""
+        if self.lines is None:
+            self.lines = self._lines()
+        return self.lines
+
+    def _lines(self) -> tuple[np.ndarray, np.ndarray]:
         breaks = np.flatnonzero(self.data == 10)
         begins = np.unique(np.r_[self.offsets[:-1], breaks + 1])
         begins = begins[begins < len(self.data)] if len(self.data) else begins[:0]
         if not len(begins):
-            return np.zeros(self.n, np.int64)
+            return np.zeros(0, np.int64), np.zeros(0, np.uint64)
         row = np.searchsorted(self.offsets, begins, side="right") - 1
         ends = np.minimum(self.offsets[row + 1], np.append(breaks, len(self.data))[np.searchsorted(breaks, begins)])
         worded = np.searchsorted(self.begins, ends) > np.searchsorted(self.begins, begins)
-        row, key = row[worded], span_hashes(self.data, begins[worded], ends[worded])
+        return row[worded], span_hashes(self.data, begins[worded], ends[worded])
+
+    def repeated_lines(self) -> np.ndarray:
+        """Lines with a word that equal an earlier line of their text."""
+        row, key = self.worded_lines()
         return np.bincount(row[~first_of_kind(row, key)], minlength=self.n)
 
     def repeated_windows(self) -> np.ndarray:
@@ -113,8 +125,7 @@ def too_many_symbols(t: Texts, base: dict[str, np.ndarray]) -> np.ndarray:
 
 def mostly_repeated_lines(t: Texts, base: dict[str, np.ndarray]) -> np.ndarray:
     """Over seven of ten lines with a word repeat an earlier one."""
-    lines = t.per_text(t.data == 10) + 1
-    return 10 * base["n_dup_lines"] > 7 * lines
+    return 10 * base["n_dup_lines"] > 7 * np.bincount(t.worded_lines()[0], minlength=t.n)
 
 
 def odd_word_length(t: Texts, base: dict[str, np.ndarray]) -> np.ndarray:
@@ -132,9 +143,25 @@ def few_lettered_words(t: Texts, base: dict[str, np.ndarray]) -> np.ndarray:
 
 
 def little_variety(t: Texts, base: dict[str, np.ndarray]) -> np.ndarray:
-    """Distinct words are under one in thirty: lists of the same few words."""
+    """Distinct words are under one in thirty: lists of the same few words.
+
+    The share falls with length in any prose, so a text of LONG words or more goes by equal windows of about 1,000 words:
+    it is rejected if over half of them have fewer distinct words than the rule asks of a text of LONG words.
+    """
+    n_words = t.n_words
     distinct = np.bincount(t.rows[first_of_kind(t.rows, t.hashes)], minlength=t.n)
-    return (30 * distinct < base["n_words"]) & (base["n_words"] < 5000)
+    long_ = n_words >= LONG
+    if not long_.any():
+        return 30 * distinct < n_words
+    firsts = np.cumsum(n_words) - n_words
+    windows = np.where(long_, n_words // 1000, 0)
+    starts = np.cumsum(windows) - windows
+    at = np.flatnonzero(long_[t.rows])
+    row = t.rows[at]
+    window = starts[row] + (at - firsts[row]) * windows[row] // n_words[row]
+    fresh = np.bincount(window[first_of_kind(window, t.hashes[at])], minlength=int(windows.sum()))
+    poor = np.bincount(np.repeat(np.arange(t.n), windows), 30 * fresh < LONG, minlength=t.n)
+    return np.where(long_, 2 * poor > windows, 30 * distinct < n_words)
 
 
 RULES: dict[str, Rule] = {r.__name__: r for r in (little_variety, few_lettered_words, mostly_repeated_lines, odd_word_length, too_many_symbols)}
