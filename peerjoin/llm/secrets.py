@@ -4,8 +4,8 @@ Fixed kinds (assign, access, hex) are regular expressions, run on a text only wh
 match. The entropy kind takes candidate strings (runs of [A-Za-z0-9+/_=-]), sorts each into the narrowest character class
 that holds it (hex, alphanumeric, base64) and slides a window of WINDOW characters over it: the counts of characters,
 and with them the sum of c * log2(c), change by one character in and one out a step. A candidate is a secret if some
-window's Shannon entropy reaches its class's threshold, unless an allow rule (identifiers of fixed form, paths, words,
-placeholders) takes it off, or it overlaps a span of a fixed kind.
+window's Shannon entropy reaches its class's threshold, unless an allow rule (identifiers of fixed form, paths, words)
+takes it off, or it overlaps a span of a fixed kind. Parts with a placeholder word are cut out and the rest is judged.
 
 Defined cases: a null text counts as empty and has no spans. Offsets count code points, ends are exclusive. An empty
 table gives no rows; other columns are ignored; repeated rows give repeated results; texts are scanned whole.
@@ -36,7 +36,9 @@ CANDIDATE = re.compile("[A-Za-z0-9+/_=-]{20,}")
 WINDOW = 20
 #: Bits a character that a window must reach, by class. A window of 20 has log2(20) = 4.32 at most, of hex digits 3.92.
 THRESHOLDS = {"hex": 3.2, "alphanumeric": 3.7, "base64": 3.8}
-#: Allowed strings: identifiers of fixed form, paths and slugs of plain words, one letter case without digits, placeholders.
+#: A part of a path or slug: words of bounded length in one case, capitalised or in camel case (words of three letters or more), then a short number.
+_SEGMENT = "(?:[A-Z]?[a-z]{0,24}|[A-Z]{0,24}|[A-Z]?[a-z]{2,24}(?:[A-Z][a-z]{2,24})+)[0-9]{0,4}"
+#: Allowed strings: identifiers of fixed form, paths and slugs of plain words, one letter case without digits.
 ALLOWED = tuple(
     re.compile(p)
     for p in (
@@ -45,10 +47,11 @@ ALLOWED = tuple(
         r"[A-Z]?[a-z]+([-_/=+][A-Z]?[a-z]*)*",
         r"[a-z]+",
         r"[A-Z]+([-_/=+][A-Z]*)*",
-        r"/?([A-Za-z]*[0-9]{0,4}[-_/=])*[A-Za-z]*[0-9]{0,4}",
-        r"(?i).*(example|sample|placeholder|changeme|dummy|xxxx|your[-_]).*",
+        rf"/?({_SEGMENT}[-_/=])*{_SEGMENT}",
     )
 )
+#: A part between = and / with one of these words is a placeholder; it takes off that part alone.
+PLACEHOLDER = re.compile("example|sample|placeholder|changeme|dummy|xxxx|your[-_]", re.IGNORECASE)
 _TERM = [0.0, *(c * math.log2(c) for c in range(1, WINDOW + 1))]
 
 
@@ -82,6 +85,17 @@ def is_random(s: str) -> bool:
     return any(e >= limit for e in window_entropies(s))
 
 
+def random_parts(s: str) -> Iterator[tuple[int, int]]:
+    """Begin and end of what is random in a candidate: all of it, or what its placeholder parts leave between them."""
+    begin = 0
+    for part in [*re.finditer("[^=/]+", s), None]:
+        if part is None or PLACEHOLDER.search(part[0]):
+            end = part.start() if part else len(s)
+            if end - begin >= WINDOW and is_random(s[begin:end]):
+                yield begin, end
+            begin = part.end() if part else end
+
+
 def scan(text: str, hints: tuple[bool, bool, bool, bool] = (True, True, True, True)) -> list[tuple[str, int, int]]:
     """(kind, start, end) by start, then kind. hints: which kinds could occur."""
     spans = []
@@ -94,8 +108,8 @@ def scan(text: str, hints: tuple[bool, bool, bool, bool] = (True, True, True, Tr
     if hints[3]:
         taken = sorted((a, b) for _, a, b in spans)
         for m in CANDIDATE.finditer(text):
-            if not any(a < m.end() and m.start() < b for a, b in taken) and is_random(m[0]):
-                spans.append(("entropy", m.start(), m.end()))
+            if not any(a < m.end() and m.start() < b for a, b in taken):
+                spans += [("entropy", m.start() + a, m.start() + b) for a, b in random_parts(m[0])]
     return sorted(spans, key=lambda x: (x[1], KINDS.index(x[0]), x[2]))
 
 
