@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import ctypes
+import hashlib
 import uuid
 from collections.abc import Iterable, Iterator
+from functools import wraps
 
 import numpy as np
 import pyarrow as pa
@@ -19,11 +22,15 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir, or one of our own where it is unset (local runs)."""
+    """The folder that all executors share: spark.checkpoint.dir; where it is unset, a local master gets one of its own."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        import re
         import tempfile
 
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir: executors need a folder that all of them share")
+
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="peerjoin-"))
         found = spark.sparkContext.getCheckpointDir()
     return found.rstrip("/")
@@ -71,7 +78,7 @@ def mod_crc(col: Column, n: int) -> Column:
     return F.crc32(F.coalesce(col.cast("string"), F.lit("")).cast("binary")) % n
 
 
-def text_slices(batches: Iterable[pa.RecordBatch], most_bytes: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def text_slices(batches: Iterable[pa.RecordBatch], most_bytes: int = 1 << 20) -> Iterator[pa.RecordBatch]:
     """Cuts Arrow batches by rows so that each slice has most_bytes of text at most, or a single row."""
     for batch in batches:
         if not batch.num_rows:
@@ -113,22 +120,6 @@ def word_bounds(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.n
     return begins, ends, rows
 
 
-_ODD = 0x9E3779B97F4A7C15
-_INVERSE = pow(_ODD, -1, 1 << 64)
-_powers: list[np.ndarray] = []
-
-
-def _power_tables(n: int) -> tuple[np.ndarray, np.ndarray]:
-    if not _powers or len(_powers[0]) < n:
-        size = max(n, 1 << 16)
-        _powers[:] = []
-        for base in (_ODD, _INVERSE):
-            p = np.full(size, base, np.uint64)
-            p[0] = 1
-            _powers.append(np.multiply.accumulate(p))
-    return _powers[0][:n], _powers[1][:n]
-
-
 def mix64(x: np.ndarray) -> np.ndarray:
     """A bijective finaliser on 64-bit integers."""
     x = x ^ (x >> np.uint64(33))
@@ -139,17 +130,89 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
+#: Spans of more 8-byte chunks than this go through a cryptographic hash one by one.
+MOST_CHUNKS = 8
+
+
 def span_hashes(data: np.ndarray, begins: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """64-bit hash of each byte span, from prefix sums of one polynomial over all bytes."""
-    if not len(begins):
+    """64-bit hash of each byte span: its length and its 8-byte chunks, each mixed in by a non-linear step; BLAKE2 for long spans."""
+    n = len(begins)
+    if not n:
         return np.zeros(0, np.uint64)
-    forward, back = _power_tables(len(data) + 1)
-    sums = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum((data.astype(np.uint64) + np.uint64(1)) * forward[:-1], out=sums[1:])
-    return mix64((sums[ends] - sums[begins]) * back[begins] + (ends - begins).astype(np.uint64))
+    sizes = ends - begins
+    padded = np.zeros(len(data) + 8, np.uint8)
+    padded[: len(data)] = data
+    chunks = np.ndarray((len(data) + 1,), "<u8", padded, strides=(1,))
+    out = mix64(sizes.astype(np.uint64) + np.uint64(0x9E3779B97F4A7C15))
+    live, at, left = slice(None), begins, sizes
+    for _ in range(MOST_CHUNKS):
+        word = chunks[at] & _MASKS[np.minimum(left, 8)]
+        out[live] = mix64((out[live] ^ word) * np.uint64(0xD6E8FEB86659FD93) + (word >> np.uint64(29)))
+        more = np.flatnonzero(left > 8)
+        if not len(more):
+            break
+        live = more if isinstance(live, slice) else live[more]
+        at, left = at[more] + 8, left[more] - 8
+    long_ = np.flatnonzero(sizes > 8 * MOST_CHUNKS)
+    for i, a, b in zip(long_.tolist(), begins[long_].tolist(), ends[long_].tolist()):
+        out[i] = int.from_bytes(hashlib.blake2b(data[a:b], digest_size=8).digest(), "little")
+    return out
+
+
+_MASKS = np.array([(1 << (8 * k)) - 1 for k in range(9)], np.uint64)
 
 
 def lower_ascii(data: np.ndarray) -> np.ndarray:
     out = data.copy()
     out[(data >= 65) & (data <= 90)] += 32
     return out
+
+
+def spare_name(docs: DataFrame, *names: str) -> list[str]:
+    """A column name for each of names that docs has not, whatever the case."""
+    taken = {c.lower() for c in docs.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
+def _trim() -> None:
+    """Gives freed memory back to the system: workers are reused and keep it otherwise."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not glibc
+        pass
+
+
+def lean(run):
+    """A function for mapInArrow that gives back freed memory when its task ends."""
+
+    @wraps(run)
+    def lean_run(batches):
+        try:
+            yield from run(batches)
+        finally:
+            _trim()
+
+    return lean_run
+
+
+class Kept:
+    """A table of found values that starts anew beyond `most` bytes (of its keys and values as their owner counts them)."""
+
+    def __init__(self, most: int):
+        self.most, self.bytes = most, 0
+        self.found: dict = {}
+
+    def make_room(self, size: int) -> bool:
+        """Counts size more bytes; True if the table had to be emptied first."""
+        full = bool(self.found) and self.bytes + size > self.most
+        if full:
+            self.found, self.bytes = {}, 0
+        self.bytes += size
+        return full

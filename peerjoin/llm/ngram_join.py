@@ -5,23 +5,25 @@ order of shingles, linked sets of size n share a shingle among the first n - cei
 a good one puts common shingles last. The steps:
 
 1. Frequent shingles. Every shingle of every text is counted in fingerprint space (tasks send 3-byte fingerprints to the
-   part of their range). Those held by over FREQUENT texts go to the end of the order; what is broadcast is a table of
-   MOST_FREQUENT fingerprints at most, the commonest first. The order then is (frequent, hash).
+   part of their range, which counts them in an array of fixed size). Those held by over FREQUENT texts go to the end of the
+   order; what is broadcast is a table of MOST_FREQUENT fingerprints at most, the commonest first. The order is (frequent, hash).
 2. Groups. Texts with the same set share a 128-bit set key; texts with the same size and prefix share a group key. Only
    groups meet in the join, so any number of copies costs one entry.
 3. Group pairs. Prefix entries meet by shingle. In a short run every pair of fitting sizes is counted with the places of
    its last common shingle; summed over shingles, a pair stays if count + the rest of either set can reach the overlap
    that 0.8 asks for, and if count + either suffix can. In a long run (over LONG_RUN groups) neighbours in order of size
-   are linked instead, which keeps every fitting pair in one candidate component at a cost linear in the run.
-4. Expansion and verification. Candidate components are expanded into their distinct sets, dealt into blocks of BLOCK
-   sets by hash, and each pair of blocks of a component is one tile. A tile compares its sets in full, exactly, and
-   returns a spanning forest of the links found; so a large family of near copies yields few rows.
-5. Components of the links, by star contractions; copies follow their set.
+   are linked instead, which keeps every fitting pair in one candidate family at a cost linear in the run.
+4. Expansion and verification. Group pairs are joined to families and these expanded into their distinct sets, dealt into
+   blocks. Two blocks are a tile, which compares its sets in full, exactly, and returns a spanning forest of the links
+   found. A family of one block is one tile. In a larger one each block is compared with itself and with the first one
+   (linear in the family); what these links leave apart is dealt anew, and only blocks of different parts are compared.
+5. Components of the links, contracted inside tasks; copies follow their set.
 
 Defined cases: texts without a word (null, empty, white space) have no shingles and link with nothing; with fewer than
 five words the whole sequence is one shingle. A-Z are lower-cased, nothing else. Repeated rows are copies; rows with a
-null doc_id are given back with component null. Columns other than doc_id and text are ignored. An empty table gives no
-rows. Shingles are 64-bit hashes of whole words; sets are compared by these.
+null doc_id are given back with component null; rows that share a doc_id count as one document. Columns other than doc_id
+and text are ignored, whatever their names. An empty table gives no rows. Very long texts are taken whole. Shingles are
+64-bit hashes of whole words (each byte mixed in by non-linear steps); sets are compared by these.
 """
 
 from __future__ import annotations
@@ -33,14 +35,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import doc_text, lower_ascii, mix64, partitions, span_hashes, table, text_bytes, text_slices, word_bounds, written
+from .common import doc_text, forget, lean, lower_ascii, mix64, partitions, spare_name, span_hashes, table, text_bytes, text_slices, word_bounds, written
 from .components import components
 
 WORDS = 5
 FREQUENT = 16
 MOST_FREQUENT = 1 << 20
 LONG_RUN = 64
-BLOCK = 256
+#: Sets, and shingles of sets, that a block holds on average; parts of a range that a task takes one after the other.
+BLOCK, BLOCK_SHINGLES, LOTS = 128, 1 << 18, 8
 #: Bytes of text that a task hashes at once, and shingles or prefix entries that it gathers before it sends them.
 SLICE, MOST_HELD, MOST_ENTRIES = 1 << 20, 1_000_000, 400_000
 #: Ids of sets to verify that may be broadcast to the scan of their texts; more of them meet it in a join.
@@ -139,22 +142,59 @@ def frequent_fingerprints(texts: DataFrame, parts: int, over: int, most: int) ->
             yield flush()
 
     def count(batches):
-        by_part: dict[int, list[np.ndarray]] = {}
+        by_part: dict[int, Counts] = {}
         for b in batches:
             for p, low in zip(b.column("part").to_pylist(), b.column("low").to_pylist()):
-                by_part.setdefault(p, []).append(_from_low_bytes(low, 3).astype(np.uint32))
-        for p, lows in by_part.items():
-            low = np.sort(np.concatenate(lows))
-            begins = np.flatnonzero(np.r_[True, low[1:] != low[:-1]])
-            n = np.diff(np.r_[begins, len(low)])
-            many = n > over
-            yield pa.RecordBatch.from_arrays([pa.array((np.int64(p) << 24) + low[begins[many]].astype(np.int64)), pa.array(n[many].astype(np.int64))], ["fp", "n"])
-
-    found = written(texts.mapInArrow(send, "part int, low binary").repartitionById(parts, F.col("part")).mapInArrow(count, "fp long, n long"), "frequent")
-    levels = found.groupBy("n").agg(F.count("*").alias("k")).withColumn("upto", F.sum("k").over(Window.orderBy(F.desc("n")))).where(F.col("upto") <= most)
-    least = levels.agg(F.min("n")).first()[0]
-    rows = found.where(F.col("n") >= least).select("fp").toArrow() if least is not None else None
-    return np.sort(rows.column(0).to_numpy()) if rows is not None and rows.num_rows else np.zeros(0, np.int64)
+                by_part.setdefault(p, Counts()).add(_from_low_bytes(low, 3).astype(np.uint32))
+        for p, counts in by_part.items():
+            low, n = counts.over(over)
+            yield pa.RecordBatch.from_arrays([pa.array((np.int64(p) << 24) + low), pa.array(n)], ["fp", "n"])
+
+    sent = texts.mapInArrow(lean(send), "part int, low binary").repartitionById(parts, F.col("part"))
+    found = written(sent.mapInArrow(lean(count), "fp long, n long"), "frequent")
+    chosen = found
+    if found.count() > most:
+        levels = found.groupBy("n").agg(F.count("*").alias("k")).withColumn("upto", F.sum("k").over(Window.orderBy(F.desc("n")))).where(F.col("upto") <= most)
+        least = levels.agg(F.min("n")).first()[0]
+        chosen = found.where(F.col("n") >= least) if least is not None else found.limit(0)
+    rows = chosen.select("fp").toArrow()
+    forget(found)
+    return np.sort(rows.column(0).to_numpy()) if rows.num_rows else np.zeros(0, np.int64)
+
+
+class Counts:
+    """How often each 24-bit number came: a list while there are few, an array of fixed size beyond MOST_HELD."""
+
+    def __init__(self) -> None:
+        self.held: list[np.ndarray] = []
+        self.size = 0
+        self.array: np.ndarray | None = None
+
+    def add(self, low: np.ndarray) -> None:
+        self.held.append(low)
+        self.size += len(low)
+        if self.size > 4 * MOST_HELD:
+            if self.array is None:
+                self.array = np.zeros(1 << 24, np.uint32)
+            values, n = self._listed()
+            self.array[values] += n.astype(np.uint32)
+            self.held, self.size = [], 0
+
+    def _listed(self) -> tuple[np.ndarray, np.ndarray]:
+        low = np.sort(np.concatenate(self.held)) if self.held else np.zeros(0, np.uint32)
+        begins = np.flatnonzero(np.r_[True, low[1:] != low[:-1]]) if len(low) else np.zeros(0, np.int64)
+        return low[begins], np.diff(np.r_[begins, len(low)])
+
+    def over(self, least: int) -> tuple[np.ndarray, np.ndarray]:
+        """The numbers that came more than `least` times above chance (the mean of a full array), and how often."""
+        values, n = self._listed()
+        if self.array is not None:
+            self.array[values] += n.astype(np.uint32)
+            least += 4 * int(self.array.mean())
+            values = np.flatnonzero(self.array > least)
+            n = self.array[values]
+        many = n > least
+        return values[many].astype(np.int64), n[many].astype(np.int64)
 
 
 def _is_in(sorted_: np.ndarray, values: np.ndarray) -> np.ndarray:
@@ -196,7 +236,7 @@ def sets_and_prefixes(texts: DataFrame, frequent: np.ndarray, parts: int) -> Dat
                 ["doc_id", "n", "set_a", "set_b", "grp", "prefix"],
             )
 
-    return texts.mapInArrow(run, "doc_id long, n long, set_a long, set_b long, grp long, prefix binary")
+    return texts.mapInArrow(lean(run), "doc_id long, n long, set_a long, set_b long, grp long, prefix binary")
 
 
 def group_pairs(sets: DataFrame, parts: int) -> DataFrame:
@@ -216,9 +256,9 @@ def group_pairs(sets: DataFrame, parts: int) -> DataFrame:
             fresh = np.ones(len(token), bool)
             fresh[1:] = (token[1:] != token[:-1]) | (index[1:] != index[:-1])
             token, index, place = token[fresh], index[fresh], place[fresh]
-            part = (token % np.uint64(parts)).astype(np.int32)
+            part = (token % np.uint64(parts * LOTS)).astype(np.int32)
             rows = []
-            for p, (t, i, at) in _dealt(part, parts, token, index, place):
+            for p, (t, i, at) in _dealt(part, parts * LOTS, token, index, place):
                 own, i = np.unique(i, return_inverse=True)
                 rows.append((p, _low_bytes(t >> np.uint64(16), 6), i.astype("<u4").tobytes(), np.minimum(at, 65535).astype("<u2").tobytes(), groups[own].astype("<i8").tobytes(), sizes[own].astype("<i8").tobytes()))
             kinds = [pa.int32(), *[pa.binary()] * 5]
@@ -241,23 +281,29 @@ def group_pairs(sets: DataFrame, parts: int) -> DataFrame:
             yield flush()
 
     def meet(batches):
-        got: dict[int, list[tuple[np.ndarray, ...]]] = {}
+        # A lot's entries follow each other; one lot is held at a time.
+        lot, got = None, []
         for b in batches:
             cols = [b.column(k).to_pylist() for k in ("part", "token", "idx", "place", "groups", "sizes")]
             for p, token, idx, place, groups, sizes in zip(*cols):
+                if p != lot:
+                    if got:
+                        yield from _evidence(*(np.concatenate(x) for x in zip(*got)))
+                    lot, got = p, []
                 i = np.frombuffer(idx, "<u4")
-                got.setdefault(p, []).append((_from_low_bytes(token, 6), np.frombuffer(groups, "<i8")[i], np.frombuffer(sizes, "<i8")[i], np.frombuffer(place, "<u2").astype(np.int64)))
-        for p in list(got):
-            yield from _evidence(*(np.concatenate(x) for x in zip(*got.pop(p))))
+                got.append((_from_low_bytes(token, 6), np.frombuffer(groups, "<i8")[i], np.frombuffer(sizes, "<i8")[i], np.frombuffer(place, "<u2").astype(np.int64)))
+        if got:
+            yield from _evidence(*(np.concatenate(x) for x in zip(*got)))
 
     schema = "a long, b long, n_a long, n_b long, c long, last_a long, last_b long, chained boolean"
-    entries = sets.where("n > 0").select("grp", "n", "prefix").mapInArrow(send, "part int, token binary, idx binary, place binary, groups binary, sizes binary")
-    evidence = written(entries.repartitionById(parts, F.col("part")).mapInArrow(meet, schema), "evidence")
+    entries = sets.where("n > 0").select("grp", "n", "prefix").mapInArrow(lean(send), "part int, token binary, idx binary, place binary, groups binary, sizes binary")
+    dealt = entries.repartitionById(parts, F.floor(F.col("part") / LOTS).cast("int")).sortWithinPartitions("part")
+    evidence = written(dealt.mapInArrow(lean(meet), schema), "evidence")
     summed = evidence.where("not chained").groupBy("a", "b").agg(F.max("n_a").alias("n_a"), F.max("n_b").alias("n_b"), F.sum("c").alias("c"), F.max("last_a").alias("last_a"), F.max("last_b").alias("last_b"))
     need = F.floor((4 * (F.col("n_a") + F.col("n_b")) + 8) / 9)
     suffix = lambda n: F.floor((4 * F.col(n) + 4) / 5) - 1
     fits = (F.col("c") + F.least(F.col("n_a") - F.col("last_a"), F.col("n_b") - F.col("last_b")) - 1 >= need) & (F.col("c") + F.greatest(suffix("n_a"), suffix("n_b")) >= need)
-    return summed.where(fits).select("a", "b").unionByName(evidence.where("chained").select("a", "b").distinct())
+    return summed.where(fits).select("a", "b").unionByName(evidence.where("chained").select("a", "b"))
 
 
 def _evidence(token: np.ndarray, group: np.ndarray, n: np.ndarray, place: np.ndarray) -> Iterator[pa.RecordBatch]:
@@ -329,7 +375,7 @@ def tile_links(sets: list[np.ndarray], side: np.ndarray) -> list[tuple[int, int]
     size = np.diff(np.r_[begins, len(flat)])
     shared = np.repeat(size > 1, size)
     row, column = row[shared], np.repeat(np.cumsum(size > 1) - 1, size)[shared]
-    common = np.zeros((k, k), np.float32)
+    common = np.zeros((k, k))
     width = 8192
     bounds = np.searchsorted(column, np.arange(0, (int(column[-1]) if len(column) else -1) + width + 1, width))
     for c, (a, b) in enumerate(zip(bounds[:-1].tolist(), bounds[1:].tolist())):
@@ -345,26 +391,8 @@ def tile_links(sets: list[np.ndarray], side: np.ndarray) -> list[tuple[int, int]
     return [(i, j) for i, j in zip(*(x.tolist() for x in np.nonzero(linked))) if forest.join(i, j)]
 
 
-def verified_links(texts: DataFrame, members: DataFrame) -> DataFrame:
-    """members: rep (doc_id of a text with the set), comp. Returns a, b: enough links to connect what is linked."""
-    members = written(members, "members")
-    n = members.count()
-    blocks = members.groupBy("comp").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
-    placed = members.join(blocks, "comp").withColumn("block", F.pmod(F.xxhash64("rep"), "blocks").cast("int"))
-    placed = written(placed, "placed")
-    wanted = placed.select(F.col("rep").alias("doc_id"))
-    chosen = texts.join(F.broadcast(wanted) if n <= MOST_BROADCAST_IDS else wanted, "doc_id", "left_semi")
-
-    def hash_sets(batches):
-        for b in text_slices(batches, SLICE):
-            h, offsets = shingle_sets(b.column("text"))
-            blobs = [h[x:y].tobytes() for x, y in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(blobs, pa.binary())], ["rep", "hashes"])
-
-    sets = chosen.mapInArrow(hash_sets, "rep long, hashes binary")
-    # Each pair of a component's blocks is a tile; a set goes to the tiles of its block.
-    tiles = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.struct(F.least("block", j).alias("i"), F.greatest("block", j).alias("j")))
-    dealt = sets.join(placed, "rep").withColumn("tile", F.explode(tiles)).select("comp", "tile.i", "tile.j", F.when(F.col("tile.i") == F.col("tile.j"), 0).otherwise((F.col("block") == F.col("tile.j")).cast("int")).alias("side"), "rep", "hashes")
+def _compared(dealt: DataFrame) -> DataFrame:
+    """dealt: fam, i, j, side, rep, hashes. a, b: a spanning forest of the links in each tile (fam, i, j)."""
 
     def compare(batches):
         key, reps, sets, sides = None, [], [], []
@@ -374,19 +402,73 @@ def verified_links(texts: DataFrame, members: DataFrame) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array([reps[i] for i, _ in pairs], pa.int64()), pa.array([reps[j] for _, j in pairs], pa.int64())], ["a", "b"])
 
         for b in batches:
-            for comp, i, j, side, rep, blob in zip(*(b.column(c).to_pylist() for c in ("comp", "i", "j", "side", "rep", "hashes"))):
-                if (comp, i, j) != key:
+            for fam, i, j, side, rep, blob in zip(*(b.column(c).to_pylist() for c in ("fam", "i", "j", "side", "rep", "hashes"))):
+                if (fam, i, j) != key:
                     if len(sets) > 1:
                         yield links()
-                    key, reps, sets, sides = (comp, i, j), [], [], []
+                    key, reps, sets, sides = (fam, i, j), [], [], []
                 reps.append(rep)
                 sets.append(np.frombuffer(blob, np.uint64))
                 sides.append(side)
         if len(sets) > 1:
             yield links()
 
-    together = dealt.repartition(partitions(texts.sparkSession), "comp", "i", "j").sortWithinPartitions("comp", "i", "j")
-    return together.mapInArrow(compare, "a long, b long")
+    together = dealt.repartition(partitions(dealt.sparkSession), "fam", "i", "j").sortWithinPartitions("fam", "i", "j")
+    return together.mapInArrow(lean(compare), "a long, b long")
+
+
+def _hashed(texts: DataFrame, placed: DataFrame, n: int) -> DataFrame:
+    """placed (rep and more columns, n rows) with the hashes of each rep's set."""
+    more = [c for c in placed.columns if c != "rep"]
+
+    def hash_sets(batches):
+        for b in text_slices(batches, SLICE):
+            h, offsets = shingle_sets(b.column("text"))
+            blobs = [h[x:y].tobytes() for x, y in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
+            yield pa.RecordBatch.from_arrays([b.column("rep"), *(b.column(c) for c in more), pa.array(blobs, pa.binary())], ["rep", *more, "hashes"])
+
+    chosen = texts.withColumnRenamed("doc_id", "rep").join(F.broadcast(placed) if n <= MOST_BROADCAST_IDS else placed, "rep").select("rep", "text", *more)
+    return chosen.mapInArrow(lean(hash_sets), ", ".join(f"{c} {dict(placed.dtypes)[c]}" for c in ("rep", *more)) + ", hashes binary")
+
+
+def verified_links(texts: DataFrame, members: DataFrame) -> DataFrame:
+    """members: rep (doc_id of a text with the set), n (its size), fam. Returns a, b: enough links to connect what is linked."""
+    members = written(members, "members")
+    blocks = F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum("n") / BLOCK_SHINGLES)).cast("int")
+    families = members.groupBy("fam").agg(F.count("*").alias("k"), blocks.alias("blocks")).where("k > 1").select("fam", "blocks")
+    placed = written(members.join(families, "fam").select("rep", "n", "fam", "blocks", F.pmod(F.xxhash64("rep"), "blocks").cast("int").alias("block")), "placed")
+    forget(members)
+    n, most = placed.agg(F.count("*"), F.max("blocks")).first()
+    # Each block with itself and with the first one.
+    with_all = F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.struct(F.lit(0).alias("i"), j.alias("j")))
+    own = F.struct(F.col("block").alias("i"), F.col("block").alias("j"))
+    first = F.struct(F.lit(0).alias("i"), F.col("block").alias("j"))
+    tiles = F.when(F.col("block") == 0, with_all).otherwise(F.array(first, own))
+    dealt = _hashed(texts, placed.select("rep", "fam", "blocks", "block"), n).withColumn("tile", F.explode(tiles))
+    side = F.when((F.col("tile.i") != F.col("tile.j")) & (F.col("block") == F.col("tile.j")), 1).otherwise(0)
+    links = written(_compared(dealt.select("fam", "tile.i", "tile.j", side.alias("side"), "rep", "hashes")), "verified")
+    if not most or most == 1:
+        return links
+    # Large families: what the links so far leave apart. Parts of over a block have blocks of their own, others share some.
+    labels = components(links).withColumnRenamed("node", "rep")
+    parted = written(placed.where("blocks > 1").join(labels, "rep", "left").select("rep", "n", "fam", F.coalesce("label", "rep").alias("part")), "parted")
+    parts = parted.groupBy("fam", "part").agg(blocks.alias("blocks"), F.count("*").alias("k"), F.sum("n").alias("n"))
+    shares = parts.withColumn("owner", F.when(F.col("blocks") > 1, F.col("part"))).groupBy("fam", "owner").agg(F.when(F.col("owner").isNull(), F.greatest(F.ceil(F.sum("k") / BLOCK), F.ceil(F.sum("n") / BLOCK_SHINGLES))).otherwise(F.max("blocks")).cast("int").alias("shares"), F.sum("k").alias("k"), F.count("*").alias("parts"))
+    several = shares.groupBy("fam").agg(F.sum("parts").alias("parts")).where("parts > 1").select("fam")
+    shares = written(shares.join(several, "fam"), "shares")
+    if shares.isEmpty():
+        return links
+    owned = parts.where("blocks > 1").select("fam", "part", F.col("part").alias("owner"))
+    again = parted.join(several, "fam").join(owned, ["fam", "part"], "left")
+    share = shares.withColumnRenamed("fam", "f").withColumnRenamed("owner", "o").select("f", "o", "shares")
+    again = again.join(share, (F.col("fam") == F.col("f")) & F.col("owner").eqNullSafe(F.col("o"))).select("rep", "fam", "owner", F.pmod(F.xxhash64("rep"), "shares").cast("int").alias("share"))
+    again = written(again, "again")
+    cells = shares.select("fam", "owner", F.explode(F.sequence(F.lit(0), F.col("shares") - 1)).alias("share")).withColumn("cell", F.xxhash64("owner", "share"))
+    a, b = cells.select("fam", F.col("owner").alias("own_a"), F.col("cell").alias("i")), cells.select("fam", F.col("owner").alias("own_b"), F.col("cell").alias("j"))
+    pairs = a.join(b, "fam").where("i <= j and (own_a is null or own_b is null or own_a <> own_b)").select("fam", "i", "j")
+    ends = pairs.select("fam", "i", "j", F.col("i").alias("cell"), F.lit(0).alias("side")).unionByName(pairs.where("i <> j").select("fam", "i", "j", F.col("j").alias("cell"), F.lit(1).alias("side")))
+    hashed = _hashed(texts, again.select("rep", "fam", F.xxhash64("owner", "share").alias("cell")), again.count())
+    return links.unionByName(_compared(hashed.join(ends, ["fam", "cell"]).select("fam", "i", "j", "side", "rep", "hashes")))
 
 
 def near_duplicates(docs: DataFrame) -> DataFrame:
@@ -398,22 +480,22 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     sets = written(sets_and_prefixes(texts, frequent, parts), "sets")
     known = sets.where("n > 0 and doc_id is not null")
     # One row for each distinct set.
-    distinct = written(known.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("rep"), F.min("grp").alias("grp")), "distinct")
-    pairs = written(group_pairs(known, parts), "pairs")
-    of_pairs = components(pairs)
-    of_groups = distinct.groupBy("grp").agg(F.count("*").alias("k")).where("k > 1").select(F.col("grp").alias("node"), F.col("grp").alias("own"))
-    comps = of_groups.join(of_pairs, "node", "full").select(F.col("node").alias("grp"), F.coalesce("label", "own").alias("comp"))
-    members = distinct.join(comps, "grp").select("rep", "comp")
-    links = written(verified_links(texts.where("doc_id is not null"), members), "verified")
-    labels = components(links)
+    distinct = written(known.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("rep"), F.min("grp").alias("grp"), F.min("n").alias("n")), "distinct")
+    families = components(group_pairs(known, parts)).withColumnRenamed("node", "grp")
+    members = distinct.join(families, "grp", "left").select("rep", "n", F.coalesce("label", "grp").alias("fam"))
+    labels = components(verified_links(texts.where("doc_id is not null"), members))
     rooted = distinct.join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("set_a", "set_b", F.coalesce("label", "rep").alias("root"))
     return sets.select("doc_id", "n", "set_a", "set_b").join(rooted, ["set_a", "set_b"], "left").select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("root", "doc_id")).alias("component_id"))
 
 
 def keep_one_each(docs: DataFrame) -> DataFrame:
-    """The rows of docs that stay, with all their columns: of each component the row with its smallest doc_id."""
-    kept = near_duplicates(docs).where("component_id is null or component_id = doc_id").select(F.col("doc_id").alias("_kept")).distinct()
-    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col("_kept")), "left_semi")
+    """The rows of docs that stay, with all their columns: of each component the row with its smallest doc_id.
+
+    Rows without shingles and rows with a null doc_id stay; rows that share the doc_id that stays, stay together.
+    """
+    (kept_id,) = spare_name(docs, "kept_id")
+    kept = near_duplicates(docs).where("component_id is null or component_id = doc_id").select(F.col("doc_id").alias(kept_id)).distinct()
+    return docs.join(kept, F.col("doc_id").eqNullSafe(F.col(kept_id)), "left_semi")
 
 
 def op4_ngram_join(spark, sf_dir: str) -> DataFrame:
