@@ -5,13 +5,16 @@ at the end), divided by their number. Each machine is a weight vector over the b
 weight of the text's trigrams, so scoring whole texts is one gather and one segmented sum for all machines together.
 One-versus-one machines vote between families, then between the languages of the winning family.
 
-Training takes whole texts of a sample of at most about `most_texts` labelled rows, spread evenly over the labels
-(at most `most_languages` of them) by a hash of doc_id; the machines are fitted on the driver (squared hinge loss, dual
-coordinate descent). All else covers every row.
+Training takes whole texts of a sample of at most about `most_texts` labelled rows (or `LEAST_EACH` a label, where labels
+are many), spread evenly over the labels by a hash of doc_id; the machines are fitted on the driver (squared hinge loss,
+dual coordinate descent). Any number of languages is learnt. All else covers every row.
 
 Defined cases: a null text or one without a letter is `und` with score 0; without any labelled row every text is `und`.
-With one label every text with a letter gets it. Languages outside the family table form a family of their own each.
-Of equal votes the larger sum of margins wins, then the first name. Rows with null labels are not learnt from.
+With one label every text with a letter gets it. Languages outside the family table form a family of their own each, up to
+OWN_FAMILIES of them; more are put into as many families by the likeness of their trigrams. Of equal votes the larger sum of
+margins wins, then the first name. Rows with null labels are not learnt from. Repeated rows give repeated results; other
+columns are ignored, whatever their names (keep_identified passes them on); very long texts are read whole. An empty table
+gives no rows.
 """
 
 from __future__ import annotations
@@ -24,9 +27,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import doc_text, lower_ascii, mod_crc, table, text_bytes, text_slices, unit_hash
+from .common import doc_text, lean, lower_ascii, mod_crc, spare_name, table, text_bytes, text_slices, unit_hash
 
 BUCKETS = 4096
+LEAST_EACH, OWN_FAMILIES = 20, 16
 #: Families of some languages.
 FAMILIES = {
     "germanic": ("en", "de", "nl", "sv", "da", "no", "nb", "nn", "is", "af", "fy", "lb", "yi"),
@@ -67,9 +71,9 @@ def has_letter(texts: pa.Array, data: np.ndarray, offsets: np.ndarray) -> np.nda
 class Machines:
     """Fitted weights, one column a pair, and what they vote on."""
 
-    def __init__(self, languages: list[str]):
+    def __init__(self, languages: list[str], profiles: np.ndarray | None = None):
         self.languages = languages
-        self.family = [FAMILY_OF.get(x, f"only {x}") for x in languages]
+        self.family = families_of(languages, profiles)
         self.families = sorted(set(self.family))
         members = {f: [i for i, x in enumerate(self.family) if x == f] for f in self.families}
         self.members = members
@@ -118,6 +122,26 @@ class Machines:
         return language, score
 
 
+def families_of(languages: list[str], profiles: np.ndarray | None = None) -> list[str]:
+    """The family of each language; profiles: a row of mean trigram shares for each."""
+    family = [FAMILY_OF.get(x, f"only {x}") for x in languages]
+    other = [i for i, x in enumerate(languages) if x not in FAMILY_OF]
+    if len(other) > OWN_FAMILIES and profiles is not None:
+        # Cut in halves along the main direction of what is left, until there are OWN_FAMILIES groups.
+        groups = [other]
+        while len(groups) < OWN_FAMILIES:
+            widest = max(groups, key=len)
+            x = profiles[widest] - profiles[widest].mean(axis=0)
+            along = np.linalg.svd(x, full_matrices=False)[0][:, 0]
+            order = [widest[i] for i in np.argsort(along, kind="stable")]
+            groups.remove(widest)
+            groups += [order[: len(order) // 2], order[len(order) // 2 :]]
+        for k, group in enumerate(groups):
+            for i in group:
+                family[i] = f"group {k:02d}"
+    return family
+
+
 def fit_svm(x: np.ndarray, y: np.ndarray, cost: float = 10.0, rounds: int = 30) -> np.ndarray:
     """Linear machine without intercept under squared hinge loss, by dual coordinate descent; classes weigh the same."""
     weights = np.zeros(x.shape[1], np.float32)
@@ -139,14 +163,13 @@ def fit_svm(x: np.ndarray, y: np.ndarray, cost: float = 10.0, rounds: int = 30)
     return weights
 
 
-def learn(labelled: DataFrame, most_texts: int = 1600, most_languages: int = 100) -> Machines:
+def learn(labelled: DataFrame, most_texts: int = 1600) -> Machines:
     """labelled: doc_id, text, lang (not null)."""
-    counts = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(most_languages).collect()}
-    machines = Machines(sorted(counts))
+    counts = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count("*").alias("n")).collect()}  # a row for each language
     if len(counts) < 2:
-        return machines
-    each = most_texts // len(counts)
-    share = F.create_map(*[x for lang, n in counts.items() for x in (F.lit(lang), F.lit(min(1.0, each / n)))])
+        return Machines(sorted(counts))
+    each = max(LEAST_EACH, most_texts // len(counts))
+    share = F.create_map(*[x for lang, n in sorted(counts.items()) for x in (F.lit(lang), F.lit(min(1.0, each / n)))])
     sample = labelled.where(unit_hash(F.col("doc_id"), F.lit("language")) < F.coalesce(share[F.col("lang")], F.lit(0.0)))
 
     def features(batches):
@@ -156,10 +179,16 @@ def learn(labelled: DataFrame, most_texts: int = 1600, most_languages: int = 100
             grid = np.bincount(keys, minlength=b.num_rows * BUCKETS).astype("<u4").reshape(b.num_rows, BUCKETS)
             yield pa.RecordBatch.from_arrays([b.column("lang"), b.column("doc_id"), pa.array([row.tobytes() for row in grid], pa.binary())], ["lang", "doc_id", "counts"])
 
-    rows = sorted(sample.mapInArrow(features, "lang string, doc_id long, counts binary").collect(), key=lambda r: (r["doc_id"] is None, r["doc_id"], r["counts"]))
-    place = {x: i for i, x in enumerate(machines.languages)}
-    x = np.array([np.frombuffer(r["counts"], "<u4") for r in rows], np.float32)
-    machines.fit(x, np.array([place[r["lang"]] for r in rows]))
+    rows = sorted(sample.mapInArrow(lean(features), "lang string, doc_id long, counts binary").collect(), key=lambda r: (r["doc_id"] is None, r["doc_id"], r["counts"]))
+    languages = sorted({r["lang"] for r in rows})
+    place = {x: i for i, x in enumerate(languages)}
+    x = np.array([np.frombuffer(r["counts"], "<u4") for r in rows], np.float32).reshape(len(rows), BUCKETS)
+    labels = np.array([place[r["lang"]] for r in rows], np.int64)
+    profiles = np.zeros((len(languages), BUCKETS))
+    np.add.at(profiles, labels, x / np.maximum(1, x.sum(axis=1, keepdims=True)))
+    machines = Machines(languages, profiles / np.maximum(1, np.bincount(labels, minlength=len(languages)))[:, None])
+    if len(languages) > 1:
+        machines.fit(x, labels)
     return machines
 
 
@@ -189,7 +218,7 @@ def predict_languages(docs: DataFrame, machines: Machines) -> DataFrame:
             language, score = judged_texts(b.column("text"), machines)
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(language, pa.string()), pa.array(score)], ["doc_id", "lang_pred", "score"])
 
-    return doc_text(docs).mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return doc_text(docs).mapInArrow(lean(run), "doc_id long, lang_pred string, score double")
 
 
 def labelled_rows(docs: DataFrame) -> DataFrame:
@@ -208,17 +237,15 @@ def keep_identified(docs: DataFrame, **how) -> DataFrame:
     A null lang takes the prediction. Rows pass through the machines with all their columns, without a join.
     """
     machines = learn(labelled_rows(docs), **how)
-    columns = docs.columns
-    keyed = docs.withColumn("_row", F.struct(*columns)).select("_row", F.coalesce("text", F.lit("")).alias("text"))
-    schema = T.StructType([keyed.schema["_row"], T.StructField("lang_pred", T.StringType())])
+    (told,) = spare_name(docs, "lang_pred")
+    schema = T.StructType([*docs.schema.fields, T.StructField(told, T.StringType())])
 
     def run(batches):
         for b in text_slices(batches):
-            language, _ = judged_texts(b.column("text"), machines)
-            yield pa.RecordBatch.from_arrays([b.column("_row"), pa.array(language, pa.string())], ["_row", "lang_pred"]).filter(pa.array(language != "und"))
+            language, _ = judged_texts(b.column(b.schema.get_field_index("text")), machines)
+            yield b.append_column(told, pa.array(language, pa.string())).filter(pa.array(language != "und"))
 
-    told = keyed.mapInArrow(run, schema)
-    return told.select(*[F.coalesce("_row.lang", "lang_pred").alias(c) if c == "lang" else F.col("_row")[c].alias(c) for c in columns])
+    return docs.mapInArrow(lean(run), schema).select(*[F.coalesce("lang", told).alias(c) if c == "lang" else F.col(c) for c in docs.columns])
 
 
 def op10_language_id(spark, sf_dir: str) -> DataFrame:

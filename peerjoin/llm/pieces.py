@@ -10,10 +10,11 @@ Merging several occurrences at once equals merging them one by one only while no
 round's: then a word's later merges wait for the next round (checked by looking up the pairs that a merge makes).
 
 No piece spans from a letter into a following space mark, so a text is cut before each run of space marks into words that
-are encoded on their own; each distinct word is encoded once a worker and kept in a table of bounded size.
+are encoded on their own; each distinct word is encoded once a worker and kept in a table bounded by its bytes.
 
-Defined cases: a null text counts as empty and has no ids. Empty tables give no rows; other columns are ignored;
-repeated rows give repeated results. Very long words and texts are taken whole.
+Defined cases: a null text counts as empty and has no ids. Empty tables give no rows; other columns are ignored,
+whatever their names; repeated rows give repeated results. Very long words and texts are taken whole; a word of many
+thousand characters without a space takes a round for each rank that it holds.
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import doc_text, table, text_slices
+from .common import doc_text, lean, table, text_slices
 
 MARK = "▁"
 #: Fixed values of the model format: piece types.
@@ -317,7 +318,7 @@ def encode_documents(docs: DataFrame, path: str | None = None) -> DataFrame:
             ids = m.encode(b.column("text").to_pylist())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([x.tolist() for x in ids], pa.list_(pa.int32()))], ["doc_id", "ids"])
 
-    return doc_text(docs).mapInArrow(run, "doc_id long, ids array<int>")
+    return doc_text(docs).mapInArrow(lean(run), "doc_id long, ids array<int>")
 
 
 def decode_documents(encoded: DataFrame, path: str | None = None) -> DataFrame:
@@ -329,25 +330,25 @@ def decode_documents(encoded: DataFrame, path: str | None = None) -> DataFrame:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([m.decode(x) for x in b.column("ids").to_pylist()], pa.string())], ["doc_id", "text"])
 
-    return encoded.select("doc_id", F.coalesce("ids", F.array().cast("array<int>")).alias("ids")).mapInArrow(run, "doc_id long, text string")
+    return encoded.select("doc_id", F.coalesce("ids", F.array().cast("array<int>")).alias("ids")).mapInArrow(lean(run), "doc_id long, text string")
 
 
-#: Distinct words that a worker keeps with their ids.
-KEPT_WORDS = 250_000
+#: Bytes of words, ids and decoded texts that a worker keeps, their dictionaries' share (about ENTRY a word) counted.
+KEPT_BYTES, ENTRY = 64 << 20, 400
 
 
 class WordMemo:
-    """For each distinct word: its ids as decimal text, and the text that they decode to."""
+    """For each distinct word: its ids as decimal text, and the text that they decode to. Starts anew beyond KEPT_BYTES."""
 
     def __init__(self, m: PieceModel):
-        self.m, self.ids, self.texts = m, {}, {}
+        self.m, self.ids, self.texts, self.bytes = m, {}, {}, 0
 
     def learn(self, split: list[list[str]]) -> None:
         new = set().union(*split) - self.ids.keys()
-        if len(self.ids) + len(new) > KEPT_WORDS:
-            self.ids.clear()
-            self.texts.clear()
+        if self.ids and self.bytes + ENTRY * len(new) + 4 * sum(map(len, new)) > KEPT_BYTES:
+            self.ids, self.texts, self.bytes = {}, {}, 0
             new = set().union(*split)
+        self.bytes += ENTRY * len(new) + 4 * sum(map(len, new))
         words = list(new)
         ids, ends = self.m.merge_words([MARK + w.replace(" ", MARK) for w in words])
         flat, ends = ids.tolist(), ends.tolist()
@@ -386,7 +387,7 @@ def token_digests(docs: DataFrame, path: str | None = None) -> DataFrame:
                 text_sums.append(hashlib.sha256(text.encode()).hexdigest())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(counts, pa.int64()), pa.array(id_sums), pa.array(text_sums)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
-    return doc_text(docs).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return doc_text(docs).mapInArrow(lean(run), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def op1_sentencepiece(spark, sf_dir: str) -> DataFrame:

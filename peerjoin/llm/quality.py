@@ -7,7 +7,8 @@ texts that it rejects are measured, rules are put in order of rejection per cost
 texts that all earlier ones passed. The order changes the time taken, never the verdict.
 
 Defined cases: a null text has no words and fails the base test; so does every text under 50 words. An empty table gives
-no rows. Other columns are ignored; repeated rows give repeated results; the sample may be empty (rules keep their order).
+no rows. Other columns are ignored, whatever their names; repeated rows give repeated results; very long texts are read whole;
+the sample may be empty (rules keep their order).
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import doc_text, mix64, span_hashes, table, text_bytes, text_slices, unit_hash, word_bounds
+from .common import doc_text, lean, mix64, span_hashes, table, text_bytes, text_slices, unit_hash, word_bounds
 
 LEAST_WORDS = 50
 #: Words from which variety is judged window by window.
@@ -192,7 +193,7 @@ def measure(docs: DataFrame, rules: dict[str, Rule], most_sampled: int = 500) ->
             yield pa.RecordBatch.from_arrays([pa.array(x) for x in zip(*found)], ["rule", "seconds", "rejected", "texts"])
 
     sample = doc_text(docs).where(unit_hash(F.col("doc_id"), F.lit("rules")) < most_sampled / max(1, n))
-    got = sample.mapInArrow(run, "rule string, seconds double, rejected long, texts long").groupBy("rule").agg(F.sum("seconds"), F.sum("rejected"), F.sum("texts")).collect()
+    got = sample.mapInArrow(lean(run), "rule string, seconds double, rejected long, texts long").groupBy("rule").agg(F.sum("seconds"), F.sum("rejected"), F.sum("texts")).collect()
     seen = {r[0]: (r[1] / r[3], r[2] / r[3]) for r in got}
     order = sorted(names, key=lambda x: -(seen[x][1] / max(seen[x][0], 1e-9)) if x in seen else 0)
     return [(x, *seen.get(x, (0.0, 0.0))) for x in order]
@@ -220,7 +221,7 @@ def judge_quality(docs: DataFrame, rules: dict[str, Rule] = RULES, order: list[s
             cols = [pa.array(base[k].astype(np.int64)) for k in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), *cols, pa.array(failed), pa.array(kept), pa.array(why, pa.string())], ["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "failed_rule"])
 
-    return doc_text(docs).mapInArrow(run, "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean, failed_rule string")
+    return doc_text(docs).mapInArrow(lean(run), "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean, failed_rule string")
 
 
 def op6_quality_rules(spark, sf_dir: str) -> DataFrame:

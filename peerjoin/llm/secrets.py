@@ -8,7 +8,8 @@ window's Shannon entropy reaches its class's threshold, unless an allow rule (id
 takes it off, or it overlaps a span of a fixed kind. Parts with a placeholder word are cut out and the rest is judged.
 
 Defined cases: a null text counts as empty and has no spans. Offsets count code points, ends are exclusive. An empty
-table gives no rows; other columns are ignored; repeated rows give repeated results; texts are scanned whole.
+table gives no rows; other columns are ignored, whatever their names; repeated rows give repeated results; texts are
+scanned whole, however long.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import doc_text, table, text_bytes, text_slices
+from .common import doc_text, lean, spare_name, table, text_bytes, text_slices
 
 #: Kinds in the order in which spans of equal start are listed, and their patterns.
 KINDS = ("assign", "access", "hex", "entropy")
@@ -106,9 +107,13 @@ def scan(text: str, hints: tuple[bool, bool, bool, bool] = (True, True, True, Tr
     if hints[2]:
         spans += [("hex", m.start(), m.end()) for m in HEX.finditer(text) if m.end() - m.start() >= LEAST["hex"]]
     if hints[3]:
-        taken = sorted((a, b) for _, a, b in spans)
+        # Candidates come in order, and spans are passed over as they end: one sweep over both.
+        taken, at, reach = sorted((a, b) for _, a, b in spans), 0, 0
         for m in CANDIDATE.finditer(text):
-            if not any(a < m.end() and m.start() < b for a, b in taken):
+            while at < len(taken) and taken[at][0] < m.end():
+                reach = max(reach, taken[at][1])
+                at += 1
+            if reach <= m.start():
                 spans += [("entropy", m.start() + a, m.start() + b) for a, b in random_parts(m[0])]
     return sorted(spans, key=lambda x: (x[1], KINDS.index(x[0]), x[2]))
 
@@ -154,15 +159,16 @@ def find_secrets(docs: DataFrame) -> DataFrame:
             kind = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64())]))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(found, kind)], ["doc_id", "found"])
 
-    return doc_text(docs).mapInArrow(run, "doc_id long, found array<struct<kind:string,start:long,end:long>>")
+    return doc_text(docs).mapInArrow(lean(run), "doc_id long, found array<struct<kind:string,start:long,end:long>>")
 
 
 def redact(docs: DataFrame, mark: str = "[secret]") -> DataFrame:
     """docs with every span in its text replaced by mark; null texts stay null."""
-    found = find_secrets(docs.where(F.col("text").isNotNull())).where(F.size("found") > 0).select(F.col("doc_id").alias("_id"), F.col("found").alias("_found")).dropDuplicates(["_id"])
-    joined = docs.join(found, F.col("doc_id").eqNullSafe(F.col("_id")), "left")
+    id_, spans = spare_name(docs, "own_id", "spans")
+    found = find_secrets(docs.where(F.col("text").isNotNull())).where(F.size("found") > 0).select(F.col("doc_id").alias(id_), F.col("found").alias(spans)).dropDuplicates([id_])
+    joined = docs.join(found, F.col("doc_id").eqNullSafe(F.col(id_)), "left")
     cut = F.aggregate(
-        "_found",
+        spans,
         F.struct(F.lit("").alias("out"), F.lit(0).cast("long").alias("at")),
         lambda s, x: F.struct(
             F.when(x["start"] >= s["at"], F.concat(s["out"], F.substring(F.col("text"), s["at"].cast("int") + 1, (x["start"] - s["at"]).cast("int")), F.lit(mark))).otherwise(s["out"]).alias("out"),

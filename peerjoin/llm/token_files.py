@@ -11,7 +11,8 @@ part), n_tokens, and payload: little-endian uint32 counts of ids, blocks, words
 uint64 words; escapes as (uint32 place, uint64 value). Parts follow each other in doc_id order and so do rows in a part.
 
 Defined cases: a null text counts as empty, so its ids are the end id alone. A null doc_id comes first, rows with the same
-doc_id follow each other by payload. An empty table makes an empty folder. Other columns are ignored.
+doc_id follow each other by payload. An empty table makes an empty folder. Other columns are ignored, whatever their
+names; very long texts are encoded whole, a slice of texts at a time.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import doc_text, partitions, shared_path, table, text_slices
+from .common import doc_text, lean, partitions, shared_path, table, text_slices
 
 BLOCK = 128
 END_ID = 1
@@ -178,12 +179,12 @@ def default_tokenizer() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-#: Punctuation that may close a word; the pre-tokenizer sets it off from letters.
-CLOSING = ".,;:!?|*$%&#"
 #: Latin-1 letters: each has one lower-case letter and no other normal form, so a run of them is one pre-token.
 _LATIN = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
-#: Distinct words, and distinct letter runs and tails, that a worker keeps with their ids.
-KEPT_WORDS, KEPT_PARTS = 300_000, 900_000
+#: Punctuation that closes a word; the pre-tokenizer sets it off from letters.
+_CLOSING = re.compile(r"(?<=[A-Za-zÀ-ÖØ-öø-ÿ])([.,;:!?|*$%&#]+)(?=[ \n]|\Z)")
+#: Bytes of words and ids that a worker keeps, about ENTRY a word besides.
+KEPT_BYTES, ENTRY = 64 << 20, 170
 
 
 def _byte_characters() -> dict[int, str]:
@@ -193,15 +194,18 @@ def _byte_characters() -> dict[int, str]:
     return {b: chr(b) for b in printed} | {b: chr(256 + i) for i, b in enumerate(rest)}
 
 
-class WordTokenizer:
-    """Ids by the tokenizers library for texts whose white space separates words in its pre-tokenizer.
+class WordTokenizer(dict):
+    """Ids by the tokenizers library for texts whose white space separates words in its pre-tokenizer; a dict of word -> ids.
 
-    A text is cut at spaces and line feeds; each distinct word is encoded once a worker (word by word the library gives
-    what it gives for the whole, as its pre-tokenizer drops white space and its normaliser doesn't reach across it). A
-    run of Latin-1 letters goes to the library's model itself in lower case, all else through the whole tokenizer.
+    A text is cut at spaces and line feeds, and before punctuation that closes a run of letters; each distinct word is
+    encoded when it is first looked up (word by word the library gives what it gives for the whole, as its pre-tokenizer
+    drops white space, sets punctuation off from letters, and its normaliser doesn't reach across either). A run of Latin-1
+    letters goes to the library's model itself in lower case, all else through the whole tokenizer. Words found are
+    kept up to KEPT_BYTES.
     """
 
     def __init__(self, path: str):
+        super().__init__()
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -209,46 +213,30 @@ class WordTokenizer:
         self.model = self.tokenizer.model
         self.characters = _byte_characters()
         self.kind = "H" if self.tokenizer.get_vocab_size() <= 1 << 16 else "I"
-        self.words: dict[str, bytes] = {}
-        self.parts: dict[str, bytes] = {"": b""}
-
-    def _library(self, texts: list[str]) -> list[bytes]:
-        return [array(self.kind, e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-
-    def _letters(self, run: str) -> bytes:
-        return array(self.kind, [t.id for t in self.model.tokenize(run.encode().decode("latin-1").translate(self.characters))]).tobytes()
-
-    def _learn(self, words: list[str]) -> None:
-        if len(self.parts) > KEPT_PARTS:
-            self.parts = {"": b""}
-        parts, out = self.parts, self.words
-        odd = []
-        for w in words:
-            core = w.rstrip(CLOSING)
-            tail = w[len(core) :]
-            if core.isalpha() and (core.isascii() or _LATIN.fullmatch(core)):
-                core = core.lower()
-                if core not in parts:
-                    parts[core] = self._letters(core)
-                if tail not in parts:
-                    parts[tail] = self._library([tail])[0]
-                out[w] = parts[core] + parts[tail]
-            else:
-                odd.append(w)
-        out.update(zip(odd, self._library(odd)))
+        self.bytes = 0
+
+    def __missing__(self, word: str) -> bytes:
+        if not word:
+            ids = []
+        elif word.isascii() and word.isalpha():
+            ids = [t.id for t in self.model.tokenize(word.lower())]
+        elif _LATIN.fullmatch(word):
+            ids = [t.id for t in self.model.tokenize(word.lower().encode().decode("latin-1").translate(self.characters))]
+        else:
+            ids = self.tokenizer.encode(word, add_special_tokens=False).ids
+        found = array(self.kind, ids).tobytes()
+        self.bytes += ENTRY + len(word) + len(found)
+        self[word] = found
+        return found
 
     def encode(self, texts: Sequence[str], end_id: int | None = None) -> list[np.ndarray]:
-        split = [t.replace("\n", " ").split(" ") for t in texts]
-        new = set().union(*split) - self.words.keys()
-        if len(self.words) + len(new) > KEPT_WORDS:
-            self.words = {}
-            new = set().union(*split)
-        if new:
-            self._learn(list(new))
+        if self.bytes > KEPT_BYTES:
+            self.clear()
+            self.bytes = 0
         end = array(self.kind, [] if end_id is None else [end_id]).tobytes()
-        word = self.words.__getitem__
         kind = np.uint16 if self.kind == "H" else np.uint32
-        return [np.frombuffer(b"".join(map(word, ws)) + end, kind) for ws in split]
+        ids = self.__getitem__
+        return [np.frombuffer(b"".join(map(ids, _CLOSING.sub(r" \1", t).replace("\n", " ").split(" "))) + end, kind) for t in texts]
 
 
 _tokenizers: dict[str, WordTokenizer] = {}
@@ -285,9 +273,9 @@ def write_token_files(docs: DataFrame, folder: str, path: str | None = None, end
                 yield pa.RecordBatch.from_arrays([b.column("part"), b.column("doc_id"), pa.array(seen + np.cumsum(n) - n), b.column("n_tokens"), b.column("payload")], ["part", "doc_id", "within", "n_tokens", "payload"])
                 seen += int(n.sum())
 
-    coded = doc_text(docs).mapInArrow(encode, "part int, doc_id long, n_tokens long, payload binary")
+    coded = doc_text(docs).mapInArrow(lean(encode), "part int, doc_id long, n_tokens long, payload binary")
     dealt = coded.repartitionById(len(edges) + 1, F.col("part")).sortWithinPartitions("doc_id", "payload")
-    dealt.mapInArrow(number, "part int, doc_id long, within long, n_tokens long, payload binary").write.option("compression", "none").parquet(folder)
+    dealt.mapInArrow(lean(number), "part int, doc_id long, within long, n_tokens long, payload binary").write.option("compression", "none").parquet(folder)
 
 
 def read_token_files(spark: SparkSession, folder: str) -> DataFrame:
@@ -308,7 +296,7 @@ def token_lists(stored: DataFrame) -> DataFrame:
             ids, ends = decode_payloads(b.column("payload").to_pylist())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("start"), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(ids.astype(np.int64)))], ["doc_id", "start", "ids"])
 
-    return stored.select("doc_id", "start", "payload").mapInArrow(run, "doc_id long, start long, ids array<long>")
+    return stored.select("doc_id", "start", "payload").mapInArrow(lean(run), "doc_id long, start long, ids array<long>")
 
 
 def token_checksums(stored: DataFrame) -> DataFrame:
@@ -323,7 +311,7 @@ def token_checksums(stored: DataFrame) -> DataFrame:
                 sums = [zlib.crc32(raw[4 * i : 4 * j]) for i, j in zip(ends[:-1].tolist(), ends[1:].tolist())]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("start"), pa.array(np.diff(ends)), pa.array(sums, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    return stored.select("doc_id", "start", "payload").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return stored.select("doc_id", "start", "payload").mapInArrow(lean(run), "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def op2_token_files(spark, sf_dir: str) -> DataFrame:

@@ -10,7 +10,8 @@ lang, source and doc_id are not features. Scoring covers every row.
 
 Defined cases: a null text counts as empty; a text without a word has zero densities and is scored like any other. With
 no labelled row, or one class alone, the score is the share of toxic labels (0 without labels). Null labels are not learnt from;
-repeated labels of a document are averaged, from 0.5 up counting as toxic. An empty table gives no rows.
+repeated labels of a document are averaged, from 0.5 up counting as toxic. An empty table gives no rows. Repeated rows give
+repeated results; other columns are ignored, whatever their names; very long texts are read whole.
 """
 
 from __future__ import annotations
@@ -26,7 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .boosting import Isotonic, Trees
-from .common import doc_text, mod_crc, table, text_slices, unit_hash, written
+from .common import doc_text, lean, mod_crc, table, text_slices, unit_hash, written
 
 #: Common English insults, and second-person words of some languages.
 INSULTS = frozenset(
@@ -46,13 +47,15 @@ _DRAWN_OUT = re.compile(r"([^\W\d_])\1\1")
 class Featurizer:
     """Features of texts, given the learnt entries: word or stem with '*' -> weight. Facts of words are kept once found."""
 
-    MOST_KEPT = 700_000
+    #: Bytes of words that a worker keeps with their facts, about ENTRY a word besides its letters.
+    KEPT_BYTES, ENTRY = 96 << 20, 200
 
     def __init__(self, entries: dict[str, float]):
         self.words = {w: v for w, v in entries.items() if not w.endswith("*")}
         self.stems = {w[:-1]: v for w, v in entries.items() if w.endswith("*")}
         self.codes: dict[str, int] = {}
         self.table = np.zeros((0, 8), np.float32)
+        self.bytes = 0
 
     def _facts(self, token: str) -> tuple[float, ...]:
         w = token.lower()
@@ -66,12 +69,13 @@ class Featurizer:
 
     def __call__(self, texts: list[str]) -> np.ndarray:
         out = np.zeros((len(texts), len(FEATURES)))
-        if len(self.codes) > self.MOST_KEPT:
-            self.codes, self.table = {}, np.zeros((0, 8), np.float32)
+        if self.bytes > self.KEPT_BYTES:
+            self.codes, self.table, self.bytes = {}, np.zeros((0, 8), np.float32), 0
         tokens = [TOKEN.findall(t) for t in texts]
         codes = self.codes
         new = list(set().union(*tokens) - codes.keys())
         if new:
+            self.bytes += self.ENTRY * len(new) + sum(map(len, new))
             codes.update(zip(new, range(len(codes), len(codes) + len(new))))
             self.table = np.concatenate([self.table, np.array([self._facts(t) for t in new], np.float32)])
         sizes = np.fromiter(map(len, tokens), np.int64, len(tokens))
@@ -135,7 +139,7 @@ def learn_lexicon(sample: DataFrame) -> dict[str, float]:
         seen[0][""], seen[1][""] = n[0], n[1]
         yield pa.RecordBatch.from_arrays([pa.array(entries, pa.string()), pa.array([seen[1][e] for e in entries], pa.int64()), pa.array([seen[0][e] for e in entries], pa.int64())], ["entry", "toxic", "clean"])
 
-    counts = sample.mapInArrow(count, "entry string, toxic long, clean long").groupBy("entry").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
+    counts = sample.mapInArrow(lean(count), "entry string, toxic long, clean long").groupBy("entry").agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
     counts = counts.where("entry = '' or toxic >= 3")
     top = counts.orderBy((F.col("entry") != ""), F.desc(F.col("toxic") / (F.col("clean") * 10 + 1)), "entry").limit(3 * LEXICON).collect()
     if not top or top[0]["entry"] != "":
@@ -169,7 +173,7 @@ def learn(docs: DataFrame, labels: DataFrame, most_rows: int = 12000) -> Model:
             x = f(b.column("text").to_pylist())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("part"), b.column("toxic"), pa.array(x.tolist(), pa.list_(pa.float64()))], ["doc_id", "part", "toxic", "x"])
 
-    rows = sorted(sample.where("part in (3, 4)").mapInArrow(features, "doc_id long, part int, toxic int, x array<double>").collect(), key=lambda r: r["doc_id"])
+    rows = sorted(sample.where("part in (3, 4)").mapInArrow(lean(features), "doc_id long, part int, toxic int, x array<double>").collect(), key=lambda r: r["doc_id"])
     x = np.array([r["x"] for r in rows]).reshape(len(rows), len(FEATURES))
     y = np.array([r["toxic"] for r in rows], float)
     part = np.array([r["part"] for r in rows])
@@ -203,7 +207,7 @@ def score_toxicity(docs: DataFrame, model: Model) -> DataFrame:
             s = model.scores(f(b.column("text").to_pylist()))
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(s), pa.array((s >= 0.5).astype(np.int32))], ["doc_id", "score", "predicted"])
 
-    return doc_text(docs).mapInArrow(run, "doc_id long, score double, predicted int")
+    return doc_text(docs).mapInArrow(lean(run), "doc_id long, score double, predicted int")
 
 
 def op5_toxicity(spark, sf_dir: str) -> DataFrame:
