@@ -45,7 +45,7 @@ LONG_RUN = 64
 #: Sets, and shingles of sets, that a block holds on average; parts of a range that a task takes one after the other.
 BLOCK, BLOCK_SHINGLES, LOTS = 128, 1 << 18, 8
 #: Bytes of text that a task hashes at once, and shingles or prefix entries that it gathers before it sends them.
-SLICE, MOST_HELD, MOST_ENTRIES = 1 << 20, 1_000_000, 400_000
+SLICE, MOST_HELD, MOST_ENTRIES = 1 << 20, 500_000, 300_000
 #: Ids of sets to verify that may be broadcast to the scan of their texts; more of them meet it in a join.
 MOST_BROADCAST_IDS = 2_000_000
 _K1, _K2 = np.uint64(0x9FB21C651E98DF25), np.uint64(0xD6E8FEB86659FD93)
@@ -173,7 +173,7 @@ class Counts:
     def add(self, low: np.ndarray) -> None:
         self.held.append(low)
         self.size += len(low)
-        if self.size > 4 * MOST_HELD:
+        if self.size > 8 * MOST_HELD:
             if self.array is None:
                 self.array = np.zeros(1 << 24, np.uint32)
             values, n = self._listed()
@@ -204,7 +204,7 @@ def _is_in(sorted_: np.ndarray, values: np.ndarray) -> np.ndarray:
 
 
 def sets_and_prefixes(texts: DataFrame, frequent: np.ndarray, parts: int) -> DataFrame:
-    """doc_id, n, set_a, set_b, grp, prefix (of 8-byte hashes in order); texts without shingles have null keys."""
+    """doc_id, n, set_a, set_b, grp, prefix (of 8-byte hashes in order), written; texts without shingles have null keys."""
     shared = texts.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches):
@@ -236,7 +236,9 @@ def sets_and_prefixes(texts: DataFrame, frequent: np.ndarray, parts: int) -> Dat
                 ["doc_id", "n", "set_a", "set_b", "grp", "prefix"],
             )
 
-    return texts.mapInArrow(lean(run), "doc_id long, n long, set_a long, set_b long, grp long, prefix binary")
+    sets = written(texts.mapInArrow(lean(run), "doc_id long, n long, set_a long, set_b long, grp long, prefix binary"), "sets")
+    shared.destroy()
+    return sets
 
 
 def group_pairs(sets: DataFrame, parts: int) -> DataFrame:
@@ -477,7 +479,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     parts = partitions(spark)
     texts = doc_text(docs)
     frequent = frequent_fingerprints(texts, parts, FREQUENT, MOST_FREQUENT)
-    sets = written(sets_and_prefixes(texts, frequent, parts), "sets")
+    sets = sets_and_prefixes(texts, frequent, parts)
     known = sets.where("n > 0 and doc_id is not null")
     # One row for each distinct set.
     distinct = written(known.groupBy("set_a", "set_b").agg(F.min("doc_id").alias("rep"), F.min("grp").alias("grp"), F.min("n").alias("n")), "distinct")

@@ -10,7 +10,7 @@ Merging several occurrences at once equals merging them one by one only while no
 round's: then a word's later merges wait for the next round (checked by looking up the pairs that a merge makes).
 
 No piece spans from a letter into a following space mark, so a text is cut before each run of space marks into words that
-are encoded on their own; each distinct word is encoded once a worker and kept in a table bounded by its bytes.
+are encoded on their own; each distinct word is encoded once a task and kept in a table bounded by its bytes.
 
 Defined cases: a null text counts as empty and has no ids. Empty tables give no rows; other columns are ignored,
 whatever their names; repeated rows give repeated results. Very long words and texts are taken whole; a word of many
@@ -333,8 +333,8 @@ def decode_documents(encoded: DataFrame, path: str | None = None) -> DataFrame:
     return encoded.select("doc_id", F.coalesce("ids", F.array().cast("array<int>")).alias("ids")).mapInArrow(lean(run), "doc_id long, text string")
 
 
-#: Bytes of words, ids and decoded texts that a worker keeps, their dictionaries' share (about ENTRY a word) counted.
-KEPT_BYTES, ENTRY = 64 << 20, 400
+#: Bytes of words, ids and decoded texts that a task keeps, their dictionaries' share (about ENTRY a word) counted.
+KEPT_BYTES, ENTRY = 48 << 20, 400
 
 
 class WordMemo:
@@ -359,21 +359,12 @@ class WordMemo:
             self.texts[w] = b"".join([surface[i] for i in own])
 
 
-_memos: dict[str, WordMemo] = {}
-
-
-def word_memo(path: str) -> WordMemo:
-    if path not in _memos:
-        _memos[path] = WordMemo(model(path))
-    return _memos[path]
-
-
 def token_digests(docs: DataFrame, path: str | None = None) -> DataFrame:
     """Encodes and decodes each whole text: doc_id, n_tokens, ids_sha256 (decimal ids joined by commas), decoded_sha256."""
     path = path or default_model()
 
     def run(batches):
-        memo = word_memo(path)
+        memo = WordMemo(model(path))
         for b in text_slices(batches):
             split = [memo.m.words_of(t) for t in b.column("text").to_pylist()]
             memo.learn(split)

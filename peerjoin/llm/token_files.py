@@ -284,7 +284,7 @@ def read_token_files(spark: SparkSession, folder: str) -> DataFrame:
     totals = {r["part"]: r["n"] for r in rows.groupBy("part").agg(F.sum("n_tokens").alias("n")).collect()}  # a row for each part
     keys = sorted(totals)
     before = np.cumsum([0, *[totals[k] for k in keys]])
-    starts = spark.createDataFrame([(k, int(n)) for k, n in zip(keys, before)], "part int, before long")
+    starts = spark.createDataFrame(pa.table({"part": pa.array(keys, pa.int32()), "before": pa.array(before[: len(keys)], pa.int64())}))
     return rows.join(F.broadcast(starts), "part").select("part", "doc_id", (F.col("before") + F.col("within")).alias("start"), "n_tokens", "payload")
 
 
