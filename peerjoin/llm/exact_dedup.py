@@ -61,14 +61,14 @@ def exact_groups(docs: DataFrame, most_frequent: int = 1000, tracked: int = 1638
 def drop_exact_copies(docs: DataFrame, most_frequent: int = 1000, tracked: int = 16384) -> DataFrame:
     """The rows of docs that stay, with all their columns.
 
-    Who goes is decided on narrow rows; whole rows meet the list of those that go just once, and without a shuffle while that list
-    is small enough for Spark to broadcast. Of rows that share the id, length and digest of the one that stays, one stays.
+    Who goes is decided on narrow rows; whole rows meet the list of those that go just once, by one shuffle on (id, digest, length),
+    at every size by the same plan: the list grows with the input, so it is never broadcast. Of rows that share the id, length and digest of the one that stays, one stays.
     """
     id_, sha, size, g_id, g_sha, g_len = spare_name(docs, "own_id", "own_sha", "own_len", "g_id", "g_sha", "g_len")
     goes = written(_judged(docs, most_frequent, tracked).where("not kept").select(F.col("doc_id").alias(g_id), F.col("text_sha256").alias(g_sha), F.col("len").alias(g_len), "repeat"), "goes")
     keyed = docs.withColumns({id_: F.col("doc_id"), sha: digest(F.col("text")), size: F.length(F.coalesce("text", F.lit("")))})
     same = F.col(id_).eqNullSafe(F.col(g_id)) & (F.col(sha) == F.col(g_sha)) & (F.col(size) == F.col(g_len))
-    stays = keyed.join(goes.where("not repeat").drop("repeat").distinct(), same, "left_anti")
+    stays = keyed.join(goes.where("not repeat").drop("repeat").distinct().hint("merge"), same, "left_anti")
     repeats = goes.where("repeat").drop("repeat").distinct()
     if not repeats.isEmpty():
         once = stays.join(repeats, same, "left_semi").dropDuplicates([id_, sha, size])
