@@ -6,23 +6,43 @@ and for the cost study est_lin, est_sj. All measures are DataFrame aggregates, s
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from collections.abc import Callable, Sequence
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 
+def timed(fn: Callable[[], DataFrame], limit_s: float) -> tuple[float, bool]:
+    """(seconds of one run into the noop sink, whether it was stopped at the limit)."""
+    df = fn()
+    context, group = df.sparkSession.sparkContext, f"timed-{uuid.uuid4().hex}"
+    context.setJobGroup(group, "timed run", interruptOnCancel=True)
+    stop = threading.Timer(limit_s, context.cancelJobGroup, [group])
+    stop.start()
+    began = time.perf_counter()
+    try:
+        df.write.format("noop").mode("overwrite").save()
+    except Exception:
+        if time.perf_counter() - began < limit_s:
+            raise
+        return limit_s, True
+    finally:
+        stop.cancel()
+        context.setLocalProperty("spark.jobGroup.id", None)
+    return time.perf_counter() - began, False
+
+
 def best_of(fn: Callable[[], DataFrame], runs: int = 3, limit_s: float = 300) -> tuple[float, bool]:
-    """(least time of `runs` runs into the noop sink, whether the limit was passed)."""
+    """(least time of `runs` runs, whether one was stopped at the limit)."""
     best = float("inf")
     for _ in range(runs):
-        began = time.perf_counter()
-        fn().write.format("noop").mode("overwrite").save()
-        took = time.perf_counter() - began
+        took, stopped = timed(fn, limit_s)
+        if stopped:
+            return limit_s, True
         best = min(best, took)
-        if took > limit_s:
-            return took, True
     return best, False
 
 

@@ -4,17 +4,19 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.spec import Unsupported
 
 
-def bounded_nth(df: DataFrame, by: Sequence[str], token: Column, n: int, distinct: bool = False, largest: bool = False, impl: str = "sql") -> DataFrame:
+def bounded_nth(df: DataFrame, by: Sequence[str], token: Column, n: int, distinct: bool = False, largest: bool = False, impl: str = "topk") -> DataFrame:
     """by..., vals: the n first tokens of each group in order (fewer in smaller groups), repeats dropped if distinct.
 
-    impl "sql": row_number <= n over the narrow (by, token), which Spark cuts to n rows a group and task before the
-    shuffle. "arrow": each task keeps n tokens a key (state bounded by `MOST_KEYS` keys, then it emits and starts anew), partials
+    impl "topk": one scan by a JVM aggregate that keeps n tokens a group in a bounded queue, with map-side partials (distinct pairs first
+    if repeats are dropped). "sql": row_number <= n over the narrow (by, token), which Spark cuts to n rows a group and task before the
+    shuffle. "arrow": each task keeps n tokens a key by vectorised sorts (it emits and starts anew beyond about `MOST_KEYS` rows kept), partials
     are merged by slice; single-column tokens of primitive type. "peel": n passes of min over what lies beyond the last.
     "collect": whole groups, for tests.
     """
@@ -22,6 +24,13 @@ def bounded_nth(df: DataFrame, by: Sequence[str], token: Column, n: int, distinc
     if impl == "collect":
         vals = F.collect_list(F.struct("_tok"))
         return _cut(narrow.groupBy(*by).agg(vals.alias("vals")), by, n, distinct, largest)
+    if impl == "topk":
+        from pyspark.sql.internal import InternalFunction
+
+        if distinct:
+            narrow = narrow.distinct()
+        best = InternalFunction.collect_top_k(F.struct("_tok"), n, not largest)
+        return _cut(narrow.groupBy(*by).agg(best.alias("vals")), by, n, distinct, largest)
     if impl == "sql":
         if distinct:
             narrow = narrow.distinct()
@@ -65,61 +74,52 @@ MOST_KEYS = 200_000
 
 
 def _by_arrow(narrow: DataFrame, by: Sequence[str], n: int, distinct: bool, largest: bool) -> DataFrame:
-    import heapq
-
     by = list(by)
     fields = [f for f in narrow.schema.fields if f.name in by]
     kind = narrow.schema["_tok"].dataType.simpleString()
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in fields), f"part array<struct<_tok:{kind}>>"])
+    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in fields), f"_tok {kind}"])
 
     def partial(batches):
         import pyarrow as pa
-        from pyspark.sql.pandas.types import to_arrow_schema
-        from pyspark.sql.types import _parse_datatype_string  # noqa: F401
-
-        state: dict[tuple, list] = {}
-        rank = lambda v: (v is not None, v) if not largest else (v is None, v)  # noqa: E731, F841
-
-        def flush():
-            cols = [pa.array([k[i] for k in state], t) for i, t in enumerate(types)]
-            cols.append(pa.array([[{"_tok": v} for v in vs] for vs in state.values()], pa.list_(pa.struct([("_tok", tok)]))))
-            return pa.RecordBatch.from_arrays(cols, [*by, "part"])
-
-        types = tok = None
+        import pyarrow.compute as pc
+
+        def cut(t: pa.Table) -> pa.Table:
+            """The n first rows of each group: sorted by group and token, then those whose place in the group is under n."""
+            t = t.combine_chunks()
+            if distinct:
+                t = t.group_by([*by, "_tok"]).aggregate([])
+            t = t.take(pc.sort_indices(t, [*((c, "ascending") for c in by), ("_tok", "descending" if largest else "ascending")], null_placement="at_end" if largest else "at_start"))
+            rows = np.arange(t.num_rows)
+            fresh = np.zeros(t.num_rows, bool)
+            fresh[:1] = True
+            for c in by:
+                code = pc.rank(t.column(c), tiebreaker="dense").to_numpy()
+                fresh[1:] |= code[1:] != code[:-1]
+            return t.filter(pa.array(rows - np.maximum.accumulate(np.where(fresh, rows, 0)) < n))
+
+        held, size = [], 0
         for b in batches:
-            if types is None:
-                types, tok = [b.schema.field(c).type for c in by], b.schema.field("_tok").type
-            keys = list(zip(*(b.column(c).to_pylist() for c in by))) if by else [()] * b.num_rows
-            for k, v in zip(keys, b.column("_tok").to_pylist()):
-                state.setdefault(k, []).append(v)
-                if len(state[k]) > 4 * n:
-                    state[k] = _best(state[k], n, distinct, largest, heapq)
-                if len(state) > MOST_KEYS:
-                    for key in state:
-                        state[key] = _best(state[key], n, distinct, largest, heapq)
-                    yield flush()
-                    state.clear()
-        if state:
-            for key in state:
-                state[key] = _best(state[key], n, distinct, largest, heapq)
-            yield flush()
+            held.append(pa.Table.from_batches([b]))
+            size += b.num_rows
+            if size > 4 * MOST_KEYS:
+                held = [cut(pa.concat_tables(held))]
+                size = held[0].num_rows
+                if size > 2 * MOST_KEYS:
+                    yield from held.pop().to_batches()
+                    size = 0
+        if held:
+            yield from cut(pa.concat_tables(held)).to_batches()
 
     parts = narrow.select(*by, "_tok").mapInArrow(partial, schema)
-    return _cut(parts.groupBy(*by).agg(F.flatten(F.collect_list("part")).alias("vals")), by, n, distinct, largest)
-
-
-def _best(values: list, n: int, distinct: bool, largest: bool, heapq) -> list:
-    values = list(dict.fromkeys(values)) if distinct else values
-    key = lambda v: (v is not None, v if v is not None else 0)  # noqa: E731  NULL is least, as in a struct
-    return heapq.nlargest(n, values, key) if largest else heapq.nsmallest(n, values, key)
+    return _cut(parts.groupBy(*by).agg(F.collect_list(F.struct("_tok")).alias("vals")), by, n, distinct, largest)
 
 
-def nth_low(df: DataFrame, by: Sequence[str], col: str, n: int, distinct: bool = False, impl: str = "sql") -> DataFrame:
+def nth_low(df: DataFrame, by: Sequence[str], col: str, n: int, distinct: bool = False, impl: str = "topk") -> DataFrame:
     """by..., nth: the n-th least value of col (NULL counts as least), NULL also where the group is smaller; found tells which."""
     return _nth(bounded_nth(df, by, F.col(col), n, distinct, False, impl), by, n)
 
 
-def nth_high(df: DataFrame, by: Sequence[str], col: str, n: int, distinct: bool = False, impl: str = "sql") -> DataFrame:
+def nth_high(df: DataFrame, by: Sequence[str], col: str, n: int, distinct: bool = False, impl: str = "topk") -> DataFrame:
     return _nth(bounded_nth(df, by, F.col(col), n, distinct, True, impl), by, n)
 
 
@@ -127,15 +127,20 @@ def _nth(vals: DataFrame, by: Sequence[str], n: int) -> DataFrame:
     return vals.select(*by, F.get("vals", F.lit(n - 1)).alias("nth"), (F.size("vals") >= n).alias("found"))
 
 
-def nth_low_udaf(n: int, distinct: bool = False):
-    """A grouped-aggregate pandas UDF; whole groups go to one Python task, so for small data alone."""
+def nth_low_udaf(n: int, distinct: bool = False, largest: bool = False):
+    """nth_low (or nth_high) as a grouped-aggregate pandas UDF of doubles, NULL counting as least; NULL where there is no n-th value.
+
+    Whole groups go to one Python task, so for small data alone.
+    """
     import pandas as pd
     from pyspark.sql.functions import pandas_udf
 
     def nth(v: pd.Series) -> float:
-        v = v.dropna()
         v = v.drop_duplicates() if distinct else v
-        return float(v.nsmallest(n).iloc[-1]) if len(v) >= n else float("nan")
+        if len(v) < n:
+            return None
+        found = v.sort_values(ascending=not largest, na_position="last" if largest else "first").iloc[n - 1]
+        return None if pd.isna(found) else float(found)
 
     nth.__annotations__ = {"v": pd.Series, "return": float}
     return pandas_udf(nth, "double")

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..functions.nullsafe import before, null_safe_join, order_columns, renamed, same_group, sort_token
-from ..plans.legality import require
+from ..plans.legality import refusal, require
 from ..plans.spec import RANKS, NestedWindowQuery, Unsupported, WindowItem
 from .windows import aggregate, finish, test_condition, touched
 
@@ -119,6 +119,9 @@ def _lateral(q: NestedWindowQuery, item: WindowItem, df: DataFrame) -> DataFrame
 def peer_agg(q: NestedWindowQuery, impl: str = "probe_key") -> DataFrame:
     """Every item by peer_values, one after the other; items of one group, order and frame differ in the aggregate alone."""
     require("peer_agg", q)
+    if impl == "probe_key" and not q.item.partition_by and q.item.order_by and refusal("blocked_prefix_agg", q) is None:
+        # Without groups every probe would meet every row: whole blocks are summed first.
+        return blocked_prefix_agg(q)
     df = q.source.where(q.carried) if q.carried else q.source
     for item in q.items:
         df = peer_values(q, item, df, impl)
@@ -154,17 +157,25 @@ def rows_frame_join(q: NestedWindowQuery, ties: tuple[str, ...] = ()) -> DataFra
     return finish(out, q)
 
 
-def blocked_prefix_agg(q: NestedWindowQuery, width: float, lowest: float = 0) -> DataFrame:
+def blocked_prefix_agg(q: NestedWindowQuery, width: float | None = None, lowest: float = 0) -> DataFrame:
     """A running aggregate in blocks of the order value: whole blocks before a row's own are summed once for each block,
     and only rows of its own block are compared one by one. A large group costs its rows plus one block's a probe.
 
-    width: of a block, in units of the order column (microseconds for timestamps).
+    width: of a block, in units of the order column (microseconds for timestamps); None: the column's range over the square root of
+    its rows, from one aggregate, so that a probe meets about as many rows as there are blocks.
     """
     require("blocked_prefix_agg", q)
     item = q.item
     key, groups = item.order_by[0], list(item.partition_by)
     kind = q.source.schema[key.col].dataType
     number = F.expr(f"unix_micros(cast(`{key.col}` as timestamp))") if isinstance(kind, (T.TimestampType, T.TimestampNTZType)) else F.col(key.col)
+    if width is None:
+        low, high, n = q.source.select(number.cast("double").alias("x")).agg(F.min("x"), F.max("x"), F.count("x")).first()
+        lowest, width = (low, max((high - low) / max(1.0, n**0.5), 1e-9)) if n else (0, 1.0)
+        whole = not isinstance(kind, (T.FloatType, T.DoubleType, T.DecimalType))
+        width = max(1.0, width) if whole else width
+    if not key.asc:
+        number, lowest = -number, -lowest
     null_block = F.lit(-(1 << 62)) if key.nulls_lead else F.lit(1 << 62)
     block = F.coalesce(F.floor((number - F.lit(lowest)) / F.lit(width)).cast("long"), null_block)
     source = touched(q, q.source, item).withColumn("_block", block)

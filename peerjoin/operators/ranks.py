@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.nullsafe import before, null_safe_join, renamed, sort_token
 from ..plans.legality import require
@@ -31,19 +34,33 @@ def group_extreme(q: NestedWindowQuery, null_aware: str | None = None) -> DataFr
     """rank = 1: the least order value of each group, joined back.
 
     null_aware "plain": MIN or MAX, for an order column without NULL or with NULLs last. "count": MIN or MAX and a count of NULLs, for
-    NULLs first (hash aggregation both). "struct": the least token, for any keys.
+    NULLs first (hash aggregation both). "peel": several order columns without NULL, one after the other by hash aggregation.
+    "struct": the least token, for any keys.
     """
     require("group_extreme", q)
     item, key = q.item, q.item.order_by[0]
     groups = list(item.partition_by)
     if null_aware is None:
         if len(item.order_by) > 1:
-            null_aware = "struct"
+            solid = all(k.col in q.facts.non_null and not isinstance(q.source.schema[k.col].dataType, T.StringType) for k in item.order_by)
+            null_aware = "peel" if solid else "struct"
         else:
             null_aware = "plain" if key.col in q.facts.non_null or not key.nulls_lead else "count"
     best = F.min if key.asc else F.max
     left = _start(q)
-    if null_aware == "struct":
+    if null_aware == "peel":
+        names = [f"_end{n}" for n in range(len(item.order_by))]
+        narrow = q.source.select(*dict.fromkeys([*groups, *(k.col for k in item.order_by)]))
+        ends = None
+        for n, k in enumerate(item.order_by):
+            rest, so_far = narrow, names[:n]
+            if ends is not None:
+                at = reduce(lambda a, b: a & b, [F.col(o.col) == F.col(e) for o, e in zip(item.order_by, so_far)])
+                rest = null_safe_join(narrow, ends.select(*renamed(ends, groups, "_g_"), *so_far), groups, "_g_", q.facts, extra=at)
+            ends = rest.groupBy(*groups, *so_far).agg((F.min if k.asc else F.max)(k.col).alias(names[n]))
+        match = reduce(lambda a, b: a & b, [F.col(k.col) == F.col(e) for k, e in zip(item.order_by, names)])
+        ends = ends.withColumn("_end", F.lit(None))
+    elif null_aware == "struct":
         token, largest = sort_token(q.source, item.order_by)
         ends = q.source.groupBy(*groups).agg((F.max if largest else F.min)(token).alias("_end"))
         match = token == F.col("_end")
@@ -56,22 +73,31 @@ def group_extreme(q: NestedWindowQuery, null_aware: str | None = None) -> DataFr
         if null_aware == "count":
             ends = ends.withColumn("_end", F.when(F.col("_nulls") == 0, F.col("_end"))).drop("_nulls")
         match = value == F.col("_end") if key.col in q.facts.non_null else value.eqNullSafe(F.col("_end"))
-    ends = ends.select(*renamed(ends, groups, "_g_"), "_end")
+    ends = ends.select(*renamed(ends, groups, "_g_"), *[c for c in ends.columns if c.startswith("_end")])
     if not groups:
         # One row.
         joined = left.join(F.broadcast(ends), match)
     else:
         joined = null_safe_join(left, ends, groups, "_g_", q.facts, extra=match)
-    return _end(joined.drop("_end"), q)
+    return _end(joined.drop(*[c for c in ends.columns if c.startswith("_end")]), q)
 
 
 def group_argmin(q: NestedWindowQuery) -> DataFrame:
-    """rank = 1 over a key: one pass of min_by, no join."""
+    """rank = 1 over a key: one pass of min_by, no join.
+
+    For one order column without NULL each column has a min_by of its own over that column (a key makes them agree), which hashes where
+    columns are primitive; without conditions on other columns just the carried ones. Else whole rows by the least token.
+    """
     require("group_argmin", q)
     item = q.item
+    groups, key = list(item.partition_by), item.order_by[0]
+    if len(item.order_by) == 1 and key.col in q.facts.non_null:
+        pick = F.min_by if key.asc else F.max_by
+        cols = q.source.columns if q.carried or q.mixed or q.keep_rank else list(dict.fromkeys([*q.carry, *groups]))
+        best = q.source.groupBy(*groups).agg(*[((F.min if key.asc else F.max)(c) if c == key.col else pick(c, key.col)).alias(c) for c in cols if c not in groups], F.count("*").alias("_rows"))
+        return _end(_carried(best.where("_rows > 0").drop("_rows"), q), q.but(carried=None))
     token, largest = sort_token(q.source, item.order_by)
     pick = F.max_by if largest else F.min_by
-    groups = list(item.partition_by)
     best = q.source.groupBy(*groups).agg(pick(F.struct(*[F.col(c) for c in q.source.columns]), token).alias("_row"))
     return _end(_carried(best.where("_row is not null").select("_row.*"), q), q.but(carried=None))
 
@@ -94,7 +120,7 @@ def _needed(test: RankTest) -> int:
     return max(1, test.n - 1 if test.op == "<" else test.n)
 
 
-def group_nth(q: NestedWindowQuery, impl: str = "sql") -> DataFrame:
+def group_nth(q: NestedWindowQuery, impl: str = "topk") -> DataFrame:
     """Any rank test: the N-th token of each group from one bounded aggregate, joined back."""
     require("group_nth", q)
     item = q.item
@@ -108,34 +134,38 @@ def group_nth(q: NestedWindowQuery, impl: str = "sql") -> DataFrame:
 
 
 def key_topn(q: NestedWindowQuery, impl: str = "group_limit") -> DataFrame:
-    """Any rank test: the distinct groups, each with its first values in order, a row a value, joined back by value.
+    """Any rank test: for each group its first values in order, a row a value with its rank; rows meet those that pass by group and value.
 
-    impl "lateral" asks Spark for the correlated top values of each group, to compare plans; "group_limit" ranks them.
+    impl "lateral" asks Spark for the correlated top values of each distinct group, to compare plans; "group_limit" ranks narrow rows, which
+    Spark cuts to N a group before the shuffle.
     """
     require("key_topn", q)
     item = q.item
     groups = list(item.partition_by)
     token, largest = sort_token(q.source, item.order_by)
-    dense = item.func == "dense_rank"
     narrow = q.source.select(*groups, token.alias("_tok"))
-    if dense:
+    if item.func == "dense_rank":
         narrow = narrow.distinct()
     n = _needed(q.test)
-    keys = q.source.select(*groups).distinct()
+    w = Window.partitionBy(*groups).orderBy(F.col("_tok").desc() if largest else F.col("_tok").asc())
     if impl == "lateral":
-        top = _lateral(keys, narrow, groups, n, largest)
+        top = _lateral(q.source.select(*groups).distinct() if groups else q.source.sparkSession.range(1).select(F.lit(1).alias("_one")), narrow, groups, n, largest)
+        top = top.select(*groups, "_tok").withColumn("_nth", F.row_number().over(w))
     else:
-        w = Window.partitionBy(*groups).orderBy(F.col("_tok").desc() if largest else F.col("_tok").asc())
-        ranked = narrow.withColumn("_nth", F.row_number().over(w)).where(F.col("_nth") <= n)
-        top = null_safe_join(ranked, keys.select(*renamed(keys, groups, "_k_")), groups, "_k_", q.facts, "left_semi") if groups else ranked
-        top = top.drop("_nth")
-    marks = top.groupBy(*groups).agg(F.sort_array(F.collect_list(F.struct("_tok")), asc=not largest).alias("_all"))
-    marks = marks.select(*groups, F.transform("_all", lambda x: x["_tok"]).alias("vals"))
-    # A threshold row for each value that passes, met by equality of group and value; below the last one by comparison.
-    marks = marks.select(*renamed(marks, groups, "_g_"), "vals")
-    left = _start(q)
-    joined = null_safe_join(left, marks, groups, "_g_", q.facts) if groups else left.join(F.broadcast(marks))
-    return _end(joined.where(passes(q.test, item.func, token, largest)).drop("vals"), q)
+        top = narrow.withColumn("_nth", F.row_number().over(w)).where(F.col("_nth") <= n)
+    # Of equal values the first place is their rank.
+    marks = top.groupBy(*groups, "_tok").agg(F.min("_nth").alias("_rank")).where(_rank_passes(q.test))
+    marks = marks.select(*renamed(marks, groups, "_g_"), F.col("_tok").alias("_val"))
+    left = _start(q).withColumn("_own", token)
+    met = F.col("_own") == F.col("_val")
+    joined = null_safe_join(left, marks, groups, "_g_", q.facts, extra=met) if groups else left.join(marks, met)
+    return _end(joined.drop("_own", "_val"), q)
+
+
+def _rank_passes(test: RankTest) -> Column:
+    if test.n < 1 or (test.op == "<" and test.n == 1):
+        return F.lit(False)
+    return F.col("_rank") < test.n if test.op == "<" else F.col("_rank") == test.n
 
 
 def _lateral(left: DataFrame, narrow: DataFrame, groups: list[str], n: int, largest: bool) -> DataFrame:

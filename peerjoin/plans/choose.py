@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import math
 import time
-from dataclasses import astuple, dataclass
+from dataclasses import asdict, astuple, dataclass
 
 from pyspark.sql import DataFrame
 
@@ -24,56 +24,73 @@ RUN = {
     "row_topn": ranks.row_topn,
     "peer_agg": peers.peer_agg,
     "rows_frame_join": peers.rows_frame_join,
+    "blocked_prefix_agg": peers.blocked_prefix_agg,
 }
 POLICIES = ("linear", "selfjoin", "cost", "rule", "oracle", "adaptive")
 
 
+#: Seconds for each unit of a cost's terms, fitted by calibrate.fit_weights to half of bench.py's grid (1,000,000 cached rows, 8 threads).
+WEIGHTS = {"scan": 1e-9, "shuffle": 2e-8, "work": 1e-8, "lone": 2e-7, "stages": 0.03}
+
+
 @dataclass(frozen=True)
 class Cost:
-    """scan: bytes read. shuffle: bytes moved. work: rows times comparisons. lone: rows that one task must take alone."""
+    """scan: bytes read. shuffle: bytes moved. work: rows times comparisons (all three a task's share). lone: rows that one task must
+    take alone. stages: exchanges and scans that wait for each other, which is what small inputs pay for."""
 
     scan: float
     shuffle: float
     work: float
     lone: float = 0.0
+    stages: float = 0.0
 
     @property
     def total(self) -> float:
-        # Weights: a byte moved is as dear as about three bytes scanned; a comparison as about eight bytes; a row that
-        # one task takes alone waits for the others to finish.
-        return self.scan + 3 * self.shuffle + 8 * self.work + 40 * self.lone
+        return sum(WEIGHTS[name] * value for name, value in asdict(self).items())
 
 
 def estimate(q: NestedWindowQuery, strategy: str, s: Stats) -> Cost:
     log = lambda n: math.log2(max(2, n))
     scan = s.n * s.width * (5 if q.facts.expensive else 1)
+    narrow = s.n * s.key_width * (5 if q.facts.expensive else 1)
     lone = s.n if not q.item.partition_by and q.item.order_by else s.g if s.g > 2 * s.n / s.tasks else 0
     n_test = min(q.test.n, 1000) if q.test else 0
     limited = q.test is not None and q.item.func in RANKS
     few = lambda rows: min(s.n, s.tasks * s.d * rows)
-    join = lambda narrow: narrow if narrow <= s.broadcast_limit else narrow + s.n * s.width
+    fits = lambda rows: rows * s.key_width <= s.broadcast_limit
+    # A small side is broadcast; else both sides are moved and sorted.
+    moved = lambda rows: rows * s.key_width + (0 if fits(rows) else s.n * s.width)
+    sorted_ = lambda rows: 0 if fits(rows) else s.n * log(s.n / s.tasks)
+
+    def cost(scan: float, shuffle: float, work: float, lone: float, stages: int) -> Cost:
+        return Cost(scan / s.tasks, shuffle / s.tasks, work / s.tasks, lone, stages)
+
+    if strategy == "sort_window_pure" or (strategy == "sort_window" and not limited):
+        return cost(scan, s.n * s.width, s.n * log(s.n / s.tasks), lone, 2)
     if strategy == "sort_window":
-        moved = few(n_test) * s.width if limited else s.n * s.width
-        return Cost(scan, moved, s.n * log(s.n / s.tasks), 0 if limited else lone)
+        return cost(scan, few(n_test) * s.width, s.n * log(s.n / s.tasks), 0, 2)
     if strategy == "restricted_window":
-        return Cost(2 * scan, s.n_p * s.width + join(s.d_p * s.key_width), s.n + s.n_p * log(s.n_p / s.tasks))
+        return cost(scan + narrow, s.n_p * s.width + moved(s.d_p), s.n + s.n_p * log(s.n_p / s.tasks) + sorted_(s.d_p), min(lone, s.n_p), 4)
     if strategy == "group_extreme":
-        return Cost(2 * scan, few(1) * s.key_width + join(s.d * s.key_width), 2 * s.n)
+        return cost(scan + narrow, few(1) * s.key_width + moved(s.d), 2 * s.n + sorted_(s.d), 0, 3)
     if strategy == "group_argmin":
-        return Cost(scan, few(1) * s.width, 2 * s.n)
+        return cost(scan, few(1) * s.width, 2 * s.n, 0, 2)
     if strategy == "group_nth":
-        return Cost(2 * scan, few(n_test) * s.key_width + join(s.d * n_test * s.key_width), s.n * log(s.n / s.tasks) + s.n)
+        return cost(scan + narrow, few(n_test) * s.key_width + moved(s.d * n_test), s.n * log(n_test + 1) + s.n + sorted_(s.d * n_test), 0, 3)
     if strategy == "key_topn":
-        return Cost(3 * scan, s.d * s.key_width + few(n_test) * s.key_width + join(s.d * n_test * s.key_width), s.n * log(s.n / s.tasks) + 2 * s.n)
+        return cost(scan + narrow, few(n_test) * s.key_width + moved(s.d * n_test), s.n * log(s.n / s.tasks) + s.n + sorted_(s.d * n_test), 0, 4)
     if strategy == "row_topn":
-        return Cost(2 * scan, s.n * s.key_width + s.p * max(1, n_test) * s.key_width, s.n * log(s.n) + s.p * max(1, n_test))
+        return cost(scan + narrow, s.n * s.key_width + s.p * max(1, n_test) * s.key_width, s.n * log(s.n) + s.p * max(1, n_test), 0, 5)
     if strategy == "peer_agg":
         if not q.item.order_by:
-            return Cost(2 * scan, s.p * s.width + min(s.n_p, s.tasks * s.d_p) * s.key_width, s.n + s.n_p)
-        return Cost(2 * scan, (s.p + s.n_p) * s.key_width + s.p * s.width, s.n + s.pairs)
+            return cost(scan + narrow, s.p * s.width + min(s.n_p, s.tasks * s.d_p) * s.key_width, s.n + s.n_p, 0, 5)
+        pairs = s.pairs if q.item.partition_by else s.p * s.n**0.5
+        return cost(scan + narrow, (s.p + s.n_p) * s.key_width + s.p * s.width, s.n + pairs, 0, 6)
+    if strategy == "blocked_prefix_agg":
+        return cost(scan + 2 * narrow, 2 * (s.p + s.n_p) * s.key_width + s.p * s.width, 2 * s.n + s.p * max(1, s.g) ** 0.5, 0, 8)
     if strategy == "rows_frame_join":
         span = sum(abs(int(b)) for b in (q.item.frame.lo, q.item.frame.hi) if b is not None) + (s.g if None in (q.item.frame.lo, q.item.frame.hi) else 1)
-        return Cost(2 * scan, s.n_p * s.width, s.n_p * log(s.n_p) + s.p * span)
+        return cost(scan + narrow, s.n_p * s.width, s.n_p * log(s.n_p) + s.p * span, min(lone, s.n_p), 5)
     raise Unsupported(f"no cost for {strategy}")
 
 
@@ -123,5 +140,5 @@ def explain_choice(q: NestedWindowQuery, stats: Stats | None = None) -> list[dic
     for name in [*applicable(q), *why]:
         if name in RUN:
             cost = estimate(q, name, s) if name not in why else None
-            rows.append({"strategy": name, "legal": name not in why, "reason": why.get(name), "picked": name == picked, **dict(zip(("scan", "shuffle", "work", "lone"), astuple(cost) if cost else (None,) * 4)), "total": cost.total if cost else None})
+            rows.append({"strategy": name, "legal": name not in why, "reason": why.get(name), "picked": name == picked, **dict(zip(("scan", "shuffle", "work", "lone", "stages"), astuple(cost) if cost else (None,) * 5)), "total": cost.total if cost else None})
     return rows

@@ -48,8 +48,14 @@ class Stats:
     broadcast_limit: int = 10 << 20
 
 
-def collect_stats(q: NestedWindowQuery, tasks: int = 8, width: int | None = None) -> Stats:
-    """One aggregate by group with map-side partials, then sums over it; nothing but the sums reaches the driver."""
+def collect_stats(q: NestedWindowQuery, tasks: int | None = None, width: int | None = None) -> Stats:
+    """One aggregate by group with map-side partials, then sums over it; nothing but the sums reaches the driver.
+
+    The number of tasks and the size up to which Spark broadcasts are the session's.
+    """
+    spark = q.source.sparkSession
+    tasks = tasks or spark.sparkContext.defaultParallelism
+    limit = max(0, spark._jsparkSession.sessionState().conf().autoBroadcastJoinThreshold())
     groups = list(q.item.partition_by)
     passed = F.expr(q.carried) if q.carried else F.lit(True)
     by_group = q.source.groupBy(*groups).agg(F.count("*").alias("n"), F.count_if(passed).alias("p"))
@@ -57,6 +63,6 @@ def collect_stats(q: NestedWindowQuery, tasks: int = 8, width: int | None = None
         F.sum("n").alias("n"), F.count("*").alias("d"), F.max("n").alias("g"), F.sum("p").alias("p"), F.count_if(F.col("p") > 0).alias("d_p"),
         F.sum(F.when(F.col("p") > 0, F.col("n"))).alias("n_p"), F.sum(F.col("p") * F.col("n").cast("decimal(38,0)")).alias("pairs"),
     ).first()
-    size = {"string": 24, "double": 8, "bigint": 8, "int": 4}
+    size = {"string": 100, "double": 8, "bigint": 8, "int": 4}
     wide = width or sum(size.get(t, 8) for c, t in q.source.dtypes if c in q.carry) + 8
-    return Stats(*(int(r[k] or 0) for k in ("n", "d", "g", "p", "d_p", "n_p", "pairs")), width=wide, tasks=tasks)
+    return Stats(*(int(r[k] or 0) for k in ("n", "d", "g", "p", "d_p", "n_p", "pairs")), width=wide, key_width=8 * (len(groups) + len(q.item.order_by)) + 8, tasks=tasks, broadcast_limit=limit)

@@ -40,8 +40,8 @@ def refusal(name: str, q: NestedWindowQuery) -> str | None:
     if name == "rows_frame_join":
         return None if i.frame and i.frame.kind == "rows" and i.func in AGGREGATES and i.order_by else "needs an aggregate over a ROWS frame"
     if name == "blocked_prefix_agg":
-        ok = i.func in ("sum", "count", "count_star", "avg", "min", "max") and len(i.order_by) == 1 and i.order_by[0].asc and i.frame is None and len(q.items) == 1
-        return None if ok else "needs one running aggregate in one ascending order column"
+        ok = i.func in ("sum", "count", "count_star", "avg", "min", "max") and len(i.order_by) == 1 and i.frame is None and len(q.items) == 1
+        return None if ok else "needs one running aggregate in one order column"
     if name == "peer_agg":
         for item in q.items:
             if item.func == "row_number" and not q.facts.is_key((*item.partition_by, *(k.col for k in item.order_by))):

@@ -50,9 +50,40 @@ def to_sql(alpha: str, q: NestedWindowQuery, strategy: str) -> str:
             raise Unsupported("plain MIN or MAX passes over NULLs that lead")
         ends = f"SELECT {''.join(b + ', ' for b in i.partition_by)}{'min' if k.asc else 'max'}({k.col}) AS ext FROM ({alpha}) x{' GROUP BY ' + ', '.join(i.partition_by) if i.partition_by else ''}"
         return f"SELECT {cols} FROM (SELECT * FROM ({alpha}) y{outer}) a1 JOIN ({ends}) a2 ON {same} AND a1.{k.col} IS NOT DISTINCT FROM a2.ext"
+    if strategy in ("key_topn", "group_nth"):
+        return _ranked_sql(alpha, q, strategy, cols, outer)
     raise Unsupported(f"no text for {strategy}")
 
 
+def _ranked_sql(alpha: str, q: NestedWindowQuery, strategy: str, cols: str, outer: str) -> str:
+    """Top values a group: a row a value met by equality (key_topn), or the values at the two places that decide, met by comparison."""
+    i, t = q.item, q.test
+    if q.keep_rank or q.mixed:
+        raise Unsupported("text is written without ranks put back and mixed conditions")
+    keys = [k.col for k in i.order_by]
+    names = list(dict.fromkeys([*i.partition_by, *keys]))
+    order = ", ".join(f"{k.col} {'ASC' if k.asc else 'DESC'} NULLS {'FIRST' if k.nulls_lead else 'LAST'}" for k in i.order_by)
+    over = f"(PARTITION BY {', '.join(i.partition_by)} ORDER BY {order})" if i.partition_by else f"(ORDER BY {order})"
+    distinct = "DISTINCT " if i.func == "dense_rank" else ""
+    places = f"SELECT *, row_number() OVER {over} AS k FROM (SELECT {distinct}{', '.join(names)} FROM ({alpha}) y) z"
+    meets = lambda of: " AND ".join(f"a1.{c} IS NOT DISTINCT FROM m.{c}" for c in of) or "true"
+    left = f"(SELECT * FROM ({alpha}) x{outer}) a1"
+    if strategy == "key_topn":
+        marks = f"SELECT {', '.join(names)} FROM ({places}) p GROUP BY {', '.join(names)} HAVING min(k) {t.op} {t.n}"
+        return f"SELECT {cols} FROM {left} JOIN ({marks}) m ON {meets(names)}"
+    if len(keys) > 1 or (i.order_by[0].col not in q.facts.non_null):
+        raise Unsupported("text by places is written for one order column without NULL")
+    k, groups = i.order_by[0], "".join(f"{c}, " for c in i.partition_by)
+    by_ = f" GROUP BY {', '.join(i.partition_by)}" if i.partition_by else ""
+    at = lambda n: f"max(CASE WHEN k = {n} THEN {k.col} END)"
+    ends = f"SELECT {groups}{at(t.n)} AS here, {at(t.n - 1)} AS before FROM ({places}) p WHERE k <= {t.n}{by_}"
+    if t.op == "<":
+        test = f"(m.before IS NULL OR a1.{k.col} {'<=' if k.asc else '>='} m.before)" if t.n > 1 else "false"
+    else:
+        test = f"a1.{k.col} = m.here AND (m.before IS NULL OR m.before <> m.here)"
+    return f"SELECT {cols} FROM {left} JOIN ({ends}) m ON {meets(i.partition_by)} AND {test}"
+
+
 #: Functions that the census counts.
 CENSUS = ("rank", "dense_rank", "row_number", "ntile", "percent_rank", "cume_dist", "lead", "lag", "min", "max", "avg", "sum", "count", "first_value", "last_value", "nth_value")
 

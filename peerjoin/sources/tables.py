@@ -30,11 +30,13 @@ def plain_sql(text: str) -> str:
 
 
 def shared_folder(spark: SparkSession, label: str) -> str:
-    """A fresh path in the folder that all executors share (spark.checkpoint.dir; where that is unset, a temporary one)."""
+    """A fresh path in the folder that all executors share: spark.checkpoint.dir; where it is unset, a local master gets one of its own."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
         import tempfile
 
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir: executors need a folder that all of them share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="peerjoin-"))
         base = spark.sparkContext.getCheckpointDir()
     path = f"{base.rstrip('/')}/{label}-{uuid.uuid4().hex}"
@@ -93,4 +95,4 @@ FROM {lineitem} JOIN {part} ON p_partkey = l_partkey JOIN {supplier} ON s_suppke
 WHERE p_size <= 15 AND r_name = 'EUROPE'"""
 REVENUE = """SELECT l_suppkey AS suppkey, sum(CAST(l_extendedprice * (1 - l_discount) AS DECIMAL(18, 4))) AS total
 FROM {lineitem} WHERE l_shipdate >= TIMESTAMP '1996-01-01' AND l_shipdate < TIMESTAMP '1996-04-01' GROUP BY l_suppkey"""
-PART_LINES = "SELECT l_partkey AS b, CAST(l_quantity AS BIGINT) AS quantity, CAST(round(l_extendedprice * 100) AS BIGINT) AS price, p_brand, p_size FROM {lineitem} JOIN {part} ON p_partkey = l_partkey"
+PART_LINES = "SELECT l_partkey AS b, CAST(l_quantity AS BIGINT) AS quantity, CAST(round(l_extendedprice * 100) AS BIGINT) AS price, p_brand, p_type, p_size FROM {lineitem} JOIN {part} ON p_partkey = l_partkey"

@@ -67,11 +67,11 @@ add("tpch_q15_extreme_stored", lambda spark, folder: _revenue(spark, folder, gro
 # TPC-H 17: lines far below their part's mean (or a share of its sum) for a few parts.
 for _func, _cond in (("avg", "5 * quantity < w"), ("sum", "100 * quantity < w")):
     _item = WindowItem(_func, "quantity", ("b",))
-    _text = f"SELECT round(sum(price) / 700.0, 2) AS avg_yearly FROM (SELECT *, {_func}(quantity) OVER (PARTITION BY b) AS w FROM ({PART_LINES}) alpha) t WHERE p_brand = 'Brand#12' AND p_size <= 25 AND {_cond}"
+    _text = f"SELECT round(sum(price) / 700.0, 2) AS avg_yearly FROM (SELECT *, {_func}(quantity) OVER (PARTITION BY b) AS w FROM ({PART_LINES}) alpha) t WHERE p_brand = 'Brand#12' AND p_type = 'STANDARD' AND p_size <= 5 AND {_cond}"
     for _name, _run in (("linear", sort_window), ("peer_agg", peer_agg), ("restricted", restricted_window)):
 
         def _small(spark, folder: str, item=_item, cond=_cond, run=_run) -> DataFrame:
-            q = nested(view(spark, folder, PART_LINES), ("b", "quantity", "price", "p_brand", "p_size"), item, f"p_brand = 'Brand#12' AND p_size <= 25 AND {cond}", TableFacts(non_null=frozenset(["b"])))
+            q = nested(view(spark, folder, PART_LINES), ("b", "quantity", "price", "p_brand", "p_type", "p_size"), item, f"p_brand = 'Brand#12' AND p_type = 'STANDARD' AND p_size <= 5 AND {cond}", TableFacts(non_null=frozenset(["b"])))
             return run(q).agg(F.round(F.sum("price") / F.lit(700.0), 2).alias("avg_yearly"))
 
         add(f"tpch_q17_{_name}" if _func == "avg" else f"tpch_q17_sum_{_name}", _small, _text)

@@ -11,7 +11,7 @@ from ..operators.peers import positional
 from ..operators.windows import windowed
 from ..plans.spec import Frame, TableFacts, WindowItem, by
 from ..sources.tables import BOUNDS, EVENTS, LINES, ORDERS, ORDERS_NULLS, grid_sql, view
-from .registry import add, add_choice, add_nested, blocked_prefix_agg, rows_frame_join
+from .registry import add, add_choice, add_nested, add_text, blocked_prefix_agg, rows_frame_join
 
 KEYED = TableFacts((frozenset(["id"]),))
 SOLID = TableFacts((frozenset(["id"]),), frozenset(["b", "c", "id", "v"]))
@@ -63,7 +63,9 @@ for _f in ("rank", "dense_rank"):
             _s = ONE if _tag == "eq1" else TOP
             # Peers and per-row values cost the square of a group; few event types make large groups.
             _s = [x for x in _s if x not in ("row_topn", "peer_agg")] if _src != "orders" else _s
-            add_nested(f"rank_{_f}_{_tag}_{_src}", _alpha, _cols, WindowItem(_f, None, ("b",), by("c")), _test, _s, _facts)
+            # Few event types have a fifth place from below, where values are much tied; from above they do.
+            _order = "-c_" if _src == "events" and _f == "rank" and _tag == "eqn" else "c"
+            add_nested(f"rank_{_f}_{_tag}_{_src}", _alpha, _cols, WindowItem(_f, None, ("b",), by(_order)), _test, _s, _facts)
 for _tag, _test, _s in (("eq1", "w = 1", (*ONE, "group_argmin")), ("eqn", "w = 5", TOP), ("ltn", "w < 5", TOP)):
     add_nested(f"rank_row_number_{_tag}_orders", ORDERS, ("b", "c", "id", "v"), WindowItem("row_number", None, ("b",), by("c", "id")), _test, _s, SOLID)
 add_nested("rank_mixed_order", ORDERS, ("b", "c", "id", "v"), WindowItem("row_number", None, ("b",), by("-c", "id")), "w < 3", TOP, SOLID)
@@ -92,10 +94,15 @@ add_nested("agg_sum_lateral", ORDERS, ("b", "c", "id"), WindowItem("sum", "v", (
 for _tab, _padded in (("rtab", False), ("ptab", True)):
     _alpha, _cols = grid_sql(150, _padded), ("a", "b", "c", *(("padding",) if _padded else ()))
     add_nested(f"pergroup_{_tab}", _alpha, _cols, WindowItem("row_number", None, ("b",), by("a")), "w = 1", (*(s for s in ONE if s != "row_topn"), "group_argmin"), GRID)
-    add_nested(f"nth5_{_tab}", _alpha, _cols, WindowItem("rank", None, ("b",), by("a")), "w = 5", ("sort_window", "sort_window_pure", "group_nth", "key_topn"), GRID)
+    add_nested(f"nth5_{_tab}", _alpha, _cols, WindowItem("rank", None, ("b",), by("a")), "w = 5", ("sort_window", "sort_window_pure", "group_nth", "group_nth_sql", "key_topn", "key_topn_lateral"), GRID)
     add_nested(f"topless5_{_tab}", _alpha, _cols, WindowItem("rank", None, ("b",), by("a")), "w < 5", ("sort_window", "sort_window_pure", "group_nth", "key_topn"), GRID)
-for _groups in (1, 15, 1500, 4500):
-    add_nested(f"pergroup_distinct{_groups}", grid_sql(_groups), ("a", "b", "c"), WindowItem("row_number", None, ("b",), by("a")), "w = 1", ("sort_window", "group_extreme", "key_topn"), GRID)
+for _groups in (1, 4, 15, 45, 450, 1500, 4500):
+    # A row's own top values cost rows times values of a group: small groups alone.
+    _s = ("sort_window", "group_extreme", "key_topn", *(("row_topn", "key_topn_lateral", "peer_agg") if _groups >= 1500 else ()))
+    add_nested(f"pergroup_distinct{_groups}", grid_sql(_groups), ("a", "b", "c"), WindowItem("row_number", None, ("b",), by("a")), "w = 1", _s, GRID)
+    if _groups >= 1500:
+        for _tag, _test in (("nth3", "w = 3"), ("topless3", "w < 3")):
+            add_nested(f"{_tag}_distinct{_groups}", grid_sql(_groups), ("a", "b", "c"), WindowItem("rank", None, ("b",), by("a")), _test, ("group_nth", "key_topn", "row_topn", "peer_agg"), GRID)
 add("pergroup_extreme_orders", lambda spark, folder: _latest(spark, folder, "group_extreme"), f"SELECT b, c, id, v FROM (SELECT *, rank() OVER (PARTITION BY b ORDER BY c DESC NULLS LAST) AS w FROM ({ORDERS}) alpha) t WHERE w = 1")
 add("pergroup_sort_orders", lambda spark, folder: _latest(spark, folder, "sort_window"), f"SELECT b, c, id, v FROM (SELECT *, rank() OVER (PARTITION BY b ORDER BY c DESC NULLS LAST) AS w FROM ({ORDERS}) alpha) t WHERE w = 1")
 
@@ -110,8 +117,9 @@ def _latest(spark, folder: str, strategy: str):
 
 # The aggregate grid: an outer condition that keeps few rows.
 for _f in ("count_star", "min"):
-    for _shape, _order in (("pb", ()), ("pbob", ("c",))):
-        for _bound in (1, 32, 2048):
+    # Ordered by the unique column, filtered by the other one; pbob_c orders by the filtered column itself.
+    for _shape, _order in (("pb", ()), ("pbob", ("a",)), ("pbob_c", ("c",))):
+        for _bound in (1, 4, 32, 256, 2048):
             _s = ["sort_window", "peer_agg", "restricted_window", *(["peer_agg_lateral"] if _shape == "pb" else [])]
             add_nested(f"aggsel_{_f}_{_shape}_{_bound}", grid_sql(150), ("a", "b", "c"), WindowItem(_f, None if _f == "count_star" else "a", ("b",), by(*_order)), f"c < {_bound}", _s, GRID)
 assert 2048 in BOUNDS
@@ -139,6 +147,13 @@ for _end, _fn in (("low", nth_low), ("high", nth_high)):
         for _impl in ("sql", "collect", "arrow", "peel"):
             add(f"nth_agg_{_end}_{_kind}_{_impl}", lambda spark, folder, fn=_fn, k=_kind, i=_impl: fn(view(spark, folder, EVENTS), ["b"], "c", 5, k == "distinct", i), _text)
 
+# The rewriting tool's text, run as it is.
+add_text("sqltext_min", grid_sql(150), ("a", "b", "c"), WindowItem("min", "a", ("b",)), "c < 32", ("sort_window", "peer_agg"), GRID)
+add_text("sqltext_eq1", grid_sql(150), ("a", "b", "c"), WindowItem("rank", None, ("b",), by("a")), "w = 1 AND c < 2048", ("group_extreme", "key_topn", "group_nth"), GRID)
+for _f in ("rank", "dense_rank"):
+    for _tag, _test in (("eqn", "w = 3"), ("ltn", "w < 4")):
+        add_text(f"sqltext_{_f}_{_tag}", ORDERS, ("b", "c", "id", "v"), WindowItem(_f, None, ("b",), by("c")), _test, ("key_topn", "group_nth"), SOLID)
+
 # Worked example: four readings, one of them NULL.
 _FOUR = "SELECT * FROM (VALUES (1), (1), (2), (NULL)) AS t(temp)"
 add(

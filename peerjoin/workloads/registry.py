@@ -9,10 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.peers import blocked_prefix_agg, peer_agg, rows_frame_join
+from ..operators.ranks import group_nth, key_topn
 from ..plans.choose import RUN, choose
 from ..plans.legality import refusal
 from ..plans.spec import NestedWindowQuery, TableFacts, WindowItem, nested
-from ..plans.sqltext import window_sql
+from ..plans.sqltext import to_sql, window_sql
 from ..sources.tables import plain_sql, view
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -48,6 +49,8 @@ IMPLEMENTATIONS: dict[str, Callable[[NestedWindowQuery], DataFrame]] = {
     **RUN,
     "peer_agg_row_join": partial(peer_agg, impl="row_join"),
     "peer_agg_lateral": partial(peer_agg, impl="lateral"),
+    "key_topn_lateral": partial(key_topn, impl="lateral"),
+    "group_nth_sql": partial(group_nth, impl="sql"),
 }
 
 
@@ -72,4 +75,12 @@ def add_choice(name: str, alpha: str, carry, item: WindowItem, outer: str, polic
     add(name, query, settled_sql(window_sql(alpha, shape), shape))
 
 
-__all__ = ["IMPLEMENTATIONS", "ORACLES", "QUERIES", "add", "add_choice", "add_nested", "blocked_prefix_agg", "refusal", "rows_frame_join", "settled", "settled_sql"]
+def add_text(name: str, alpha: str, carry, item: WindowItem, outer: str | None, strategies, facts: TableFacts | None = None) -> None:
+    """The self-join that to_sql writes, run as SQL text."""
+    shape = nested(None, carry, item, outer, facts)
+    for s in strategies:
+        text = to_sql(alpha, shape, s)
+        add(f"{name}_{s}", lambda spark, folder, text=text: settled(view(spark, folder, text), (item,)), settled_sql(window_sql(alpha, shape), shape))
+
+
+__all__ = ["IMPLEMENTATIONS", "ORACLES", "QUERIES", "add", "add_choice", "add_nested", "add_text", "blocked_prefix_agg", "refusal", "rows_frame_join", "settled", "settled_sql"]
