@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from peerjoin import measures as M
 from peerjoin.plans import choose as C
-from peerjoin.plans.calibrate import fit_weights
+from peerjoin.plans.calibrate import fit_factors, fit_weights
 from peerjoin.plans.facts import collect_stats
 from peerjoin.plans.spec import NestedWindowQuery, TableFacts, WindowItem, by, nested
 from peerjoin.sources.tables import BOUNDS, DISTINCT_SHARES, grid_range, save_bucketed, save_clustered, shared_folder
@@ -105,15 +105,17 @@ def small_grid(spark: SparkSession) -> list[dict]:
 def studied(spark: SparkSession, rows: list[dict], small: list[dict]) -> dict:
     usable = [r for r in rows if not r["capped"]]
     fitted = fit_weights([r["cost"] for r in usable if r["setting"] % 2], [r["s"] for r in usable if r["setting"] % 2])
+    odd = [r for r in usable if r["setting"] % 2]
+    factors = fit_factors([r["strategy"] for r in odd], [r["cost"] for r in odd], [r["s"] for r in odd], fitted)
     by_test: dict[tuple, dict[str, dict]] = {}
     for r in rows:
         by_test.setdefault((r["grid"], r["setting"], r["share"], r["padded"], r["layout"], r["test"]), {})[r["strategy"]] = r
-    total = lambda cost: sum(fitted[t] * getattr(cost, t) for t in fitted)
+    total = lambda r: factors.get(r["strategy"], 1.0) * sum(fitted[t] * getattr(r["cost"], t) for t in fitted)
     shipped, table, chosen = C.WEIGHTS, [], []
     for (name, setting, share, padded, layout, test), t in by_test.items():
         lin, sj = t["sort_window"], t[AGAINST[name]]
-        table.append((name, float(share), test, lin["s"], sj["s"], lin["capped"] or sj["capped"], float(total(lin["cost"])), float(total(sj["cost"])), setting % 2 == 0))
-        best = min(t.values(), key=lambda r: total(r["cost"]))
+        table.append((name, float(share), test, lin["s"], sj["s"], lin["capped"] or sj["capped"], float(total(lin)), float(total(sj)), setting % 2 == 0))
+        best = min(t.values(), key=total)
         chosen.append((name, setting % 2 == 0, lin["s"], min(r["s"] for r in t.values()), best["s"], t.get(lin["picked"], lin)["s"]))
     timings = spark.createDataFrame(table, "grid string, share double, test string, t_lin double, t_sj double, capped boolean, est_lin double, est_sj double, held_out boolean").cache()
     told = lambda df: [{k: round(v, 4) if isinstance(v, float) else v for k, v in r.asDict().items()} for r in df.collect()]
@@ -133,6 +135,7 @@ def studied(spark: SparkSession, rows: list[dict], small: list[dict]) -> dict:
         "box": told(M.box_stats(ratios, ["grid"])),
         "times": told(M.box_stats(timings, ["grid"], "t_sj")),
         "weights_fitted": fitted,
+        "factors_fitted": factors,
         "weights_shipped": shipped,
     }
 

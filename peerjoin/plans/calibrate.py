@@ -1,4 +1,4 @@
-"""Fits the weights of the cost model to measured times."""
+"""Fits the cost model to measured times: weights of its terms, and what each strategy takes beyond them."""
 
 from __future__ import annotations
 
@@ -28,3 +28,11 @@ def fit_weights(costs: Sequence[Cost], seconds: Sequence[float], rounds: int = 4
                 off += (new - w[k]) * x[:, k]
                 w[k] = new
     return {t: float(v / s) for t, v, s in zip(TERMS, w, scale)}
+
+
+def fit_factors(strategies: Sequence[str], costs: Sequence[Cost], seconds: Sequence[float], weights: dict[str, float]) -> dict[str, float]:
+    """For each strategy the geometric mean of measured over weighted seconds."""
+    off: dict[str, list[float]] = {}
+    for s, c, t in zip(strategies, costs, seconds):
+        off.setdefault(s, []).append(float(np.log(t / max(1e-12, sum(weights[x] * getattr(c, x) for x in TERMS)))))
+    return {s: float(np.exp(np.mean(v))) for s, v in off.items()}

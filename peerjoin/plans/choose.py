@@ -29,8 +29,12 @@ RUN = {
 POLICIES = ("linear", "selfjoin", "cost", "rule", "oracle", "adaptive")
 
 
-#: Seconds for each unit of a cost's terms, fitted by calibrate.fit_weights to half of bench.py's grid (1,000,000 cached rows, 8 threads).
-WEIGHTS = {"scan": 1e-9, "shuffle": 2e-8, "work": 1e-8, "lone": 2e-7, "stages": 0.03}
+#: Seconds for each unit of a cost's terms, fitted by calibrate.py to half of bench.py's settings (500,000 cached rows, 8 threads). The grid
+#: holds no window that one task takes alone, so "lone" is not fitted: it is eight comparisons a row.
+WEIGHTS = {"scan": 1.19e-8, "shuffle": 6.8e-9, "work": 1.28e-7, "lone": 1e-6, "stages": 0.126}
+#: What a strategy takes beyond its terms, fitted likewise; one that was not measured counts as the dearest. A
+#: restricted window is the same window behind a semi-join: it takes the window's factor (0.87 fitted where conditions leave few groups).
+FACTORS: dict[str, float] = {"sort_window": 1.0, "sort_window_pure": 1.72, "group_nth": 3.25, "key_topn": 1.86, "group_extreme": 2.03, "group_argmin": 2.53, "peer_agg": 1.35, "restricted_window": 1.0}
 
 
 @dataclass(frozen=True)
@@ -94,6 +98,10 @@ def estimate(q: NestedWindowQuery, strategy: str, s: Stats) -> Cost:
     raise Unsupported(f"no cost for {strategy}")
 
 
+def seconds(q: NestedWindowQuery, strategy: str, s: Stats) -> float:
+    return FACTORS.get(strategy, max(FACTORS.values())) * estimate(q, strategy, s).total
+
+
 def _order(q: NestedWindowQuery) -> list[str]:
     """The self-join that is preferred where several are legal: extreme, N-th, by key; never by row; peers for the rest."""
     return [x for x in ("group_extreme", "group_nth", "key_topn", "peer_agg", "rows_frame_join") if x in applicable(q)]
@@ -124,7 +132,7 @@ def choose(q: NestedWindowQuery, policy: str = "cost", stats: Stats | None = Non
     if policy == "adaptive" and q.carried and s.p * 4 > s.n:
         legal = [x for x in legal if x not in ("peer_agg", "restricted_window")]
     options = [x for x in legal if x != "row_topn"] if policy in ("cost", "adaptive") else legal
-    return min(options, key=lambda x: (estimate(q, x, s).total, options.index(x)))
+    return min(options, key=lambda x: (seconds(q, x, s), options.index(x)))
 
 
 def evaluate(q: NestedWindowQuery, policy: str = "cost", stats: Stats | None = None) -> DataFrame:
@@ -140,5 +148,5 @@ def explain_choice(q: NestedWindowQuery, stats: Stats | None = None) -> list[dic
     for name in [*applicable(q), *why]:
         if name in RUN:
             cost = estimate(q, name, s) if name not in why else None
-            rows.append({"strategy": name, "legal": name not in why, "reason": why.get(name), "picked": name == picked, **dict(zip(("scan", "shuffle", "work", "lone", "stages"), astuple(cost) if cost else (None,) * 5)), "total": cost.total if cost else None})
+            rows.append({"strategy": name, "legal": name not in why, "reason": why.get(name), "picked": name == picked, **dict(zip(("scan", "shuffle", "work", "lone", "stages"), astuple(cost) if cost else (None,) * 5)), "total": seconds(q, name, s) if cost else None})
     return rows

@@ -1,5 +1,7 @@
 """Legality, splitting, choice, and the shape of plans."""
 
+from dataclasses import replace
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -118,7 +120,11 @@ def test_choice_follows_the_selectivity(spark):
     source = grid_range(spark, 100_000, 10)
     few = nested(source, ("a", "b", "c"), WindowItem("min", "a", ("b",)), "c < 4", facts)
     all_ = nested(source, ("a", "b", "c"), WindowItem("min", "a", ("b",), by("c")), "c < 10000", facts)
-    assert choose(few, "cost") in ("peer_agg", "restricted_window")
+    # Over 100,000 rows the stages of a join cost more than the sort that they save; in groups a thousand times as large they differ.
+    large = lambda q: replace(s := collect_stats(q), pairs=1_000_000 * s.pairs, **{k: 1000 * getattr(s, k) for k in ("n", "g", "p", "n_p")})
+    assert choose(few, "cost") == "sort_window"
+    assert choose(few, "cost", large(few)) in ("peer_agg", "restricted_window")
+    assert choose(all_, "cost", large(all_)) == "sort_window"
     assert choose(all_, "cost") == "sort_window"
     assert choose(few, "linear") == "sort_window" and choose(few, "selfjoin") == "peer_agg"
     assert sum(r["picked"] for r in explain_choice(few)) == 1
@@ -161,3 +167,41 @@ def test_restricted_window_sorts_touched_groups_alone(spark):
     source = grid_range(spark, 5000, 10)
     q = nested(source, ("a", "b", "c"), WindowItem("sum", "a", ("b",), by("c")), "c < 16")
     assert differences(sort_window(q), restricted_window(q)) == 0
+
+
+def test_calibration_finds_weights_and_factors():
+    from peerjoin.plans.calibrate import fit_factors, fit_weights
+    from peerjoin.plans.choose import Cost
+
+    costs = [Cost(1e6 * i, 1e5 * (i % 3), 1e4 * (i % 5), 0, 2 + i % 4) for i in range(1, 40)]
+    true = {"scan": 2e-8, "shuffle": 3e-7, "work": 1e-6, "lone": 0.0, "stages": 0.05}
+    seconds = [sum(true[t] * getattr(c, t) for t in true) for c in costs]
+    found = fit_weights(costs, seconds)
+    assert all(abs(found[t] - true[t]) <= 0.02 * max(true[t], 1e-12) for t in true)
+    twice = fit_factors(["a", "b"] * 19 + ["a"], costs, [s * (1 + i % 2) for i, s in enumerate(seconds)], found)
+    assert abs(twice["a"] - 1) < 0.02 and abs(twice["b"] - 2) < 0.04
+
+
+def test_plans_of_the_trees(spark, folder):
+    from peerjoin.operators.ranks import group_argmin, group_extreme, group_nth, key_topn
+    from peerjoin.plans.spec import TableFacts, WindowItem, by, nested
+    from peerjoin.sources.tables import grid_sql, view
+
+    facts = TableFacts((frozenset(["a"]),), frozenset(["a", "b", "c"]))
+    q = nested(view(spark, folder, grid_sql(15)), ("a", "b", "c"), WindowItem("rank", None, ("b",), by("a")), "w = 1", facts)
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    for df in (group_nth(q), group_argmin(q), group_extreme(q)):
+        assert "Window" not in plan(df) and "SortAggregate" not in plan(df)
+    two = nested(view(spark, folder, grid_sql(15)), ("a", "b", "c"), WindowItem("rank", None, ("b",), by("c", "-a")), "w = 1", facts)
+    assert "SortAggregate" not in plan(group_extreme(two))
+    assert plan(key_topn(q)) != plan(group_nth(q))
+
+
+def test_limit_stops_a_run(spark):
+    from pyspark.sql import functions as F
+
+    from peerjoin.measures import best_of
+
+    slow = lambda: spark.range(0, 50_000_000_000, 1, 4).agg(F.sum(F.col("id") * F.col("id") % 7).alias("x"))
+    took, stopped = best_of(slow, 1, 0.5)
+    assert stopped and took == 0.5
