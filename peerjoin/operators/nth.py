@@ -11,11 +11,11 @@ from pyspark.sql import functions as F
 from ..plans.spec import Unsupported
 
 
-def bounded_nth(df: DataFrame, by: Sequence[str], token: Column, n: int, distinct: bool = False, largest: bool = False, impl: str = "topk") -> DataFrame:
+def bounded_nth(df: DataFrame, by: Sequence[str], token: Column, n: int, distinct: bool = False, largest: bool = False, impl: str = "topk", solid: bool = False) -> DataFrame:
     """by..., vals: the n first tokens of each group in order (fewer in smaller groups), repeats dropped if distinct.
 
     impl "topk": one scan by a JVM aggregate that keeps n tokens a group in a bounded queue, with map-side partials (distinct pairs first
-    if repeats are dropped). "sql": row_number <= n over the narrow (by, token), which Spark cuts to n rows a group and task before the
+    if repeats are dropped); solid says that no token is NULL. "sql": row_number <= n over the narrow (by, token), which Spark cuts to n rows a group and task before the
     shuffle. "arrow": each task keeps n tokens a key by vectorised sorts (it emits and starts anew beyond about `MOST_KEYS` rows kept), partials
     are merged by slice; single-column tokens of primitive type. "peel": n passes of min over what lies beyond the last.
     "collect": whole groups, for tests.
@@ -29,6 +29,11 @@ def bounded_nth(df: DataFrame, by: Sequence[str], token: Column, n: int, distinc
 
         if distinct:
             narrow = narrow.distinct()
+        if solid:
+            # Tokens without NULL need no wrapper that keeps them.
+            best = InternalFunction.collect_top_k(F.col("_tok"), n, not largest)
+            vals = F.sort_array("vals", asc=not largest)
+            return narrow.groupBy(*by).agg(best.alias("vals")).select(*by, (F.slice(F.array_distinct(vals) if distinct else vals, 1, n)).alias("vals"))
         best = InternalFunction.collect_top_k(F.struct("_tok"), n, not largest)
         return _cut(narrow.groupBy(*by).agg(best.alias("vals")), by, n, distinct, largest)
     if impl == "sql":

@@ -126,7 +126,10 @@ def group_nth(q: NestedWindowQuery, impl: str = "topk") -> DataFrame:
     item = q.item
     groups = list(item.partition_by)
     token, largest = sort_token(q.source, item.order_by)
-    vals = bounded_nth(q.source, groups, token, _needed(q.test), item.func == "dense_rank", largest, impl)
+    solid = len(item.order_by) == 1 and item.order_by[0].col in q.facts.non_null
+    if solid:
+        token, largest = F.col(item.order_by[0].col), not item.order_by[0].asc
+    vals = bounded_nth(q.source, groups, token, _needed(q.test), item.func == "dense_rank", largest, impl, solid)
     vals = vals.select(*renamed(vals, groups, "_g_"), "vals")
     left = _start(q)
     joined = null_safe_join(left, vals, groups, "_g_", q.facts) if groups else left.join(F.broadcast(vals))
