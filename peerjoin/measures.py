@@ -20,8 +20,15 @@ def timed(fn: Callable[[], DataFrame], limit_s: float) -> tuple[float, bool]:
     df = fn()
     context, group = df.sparkSession.sparkContext, f"timed-{uuid.uuid4().hex}"
     context.setJobGroup(group, "timed run", interruptOnCancel=True)
-    stop = threading.Timer(limit_s, context.cancelJobGroup, [group])
-    stop.start()
+    ended = threading.Event()
+
+    def stop() -> None:
+        late = limit_s
+        while not ended.wait(late):  # again and again: a job that starts only after the limit is not met by one call
+            context.cancelJobGroup(group)
+            late = 0.1
+
+    threading.Thread(target=stop, daemon=True).start()
     began = time.perf_counter()
     try:
         df.write.format("noop").mode("overwrite").save()
@@ -30,7 +37,7 @@ def timed(fn: Callable[[], DataFrame], limit_s: float) -> tuple[float, bool]:
             raise
         return limit_s, True
     finally:
-        stop.cancel()
+        ended.set()
         context.setLocalProperty("spark.jobGroup.id", None)
     return time.perf_counter() - began, False
 

@@ -202,6 +202,6 @@ def test_limit_stops_a_run(spark):
 
     from peerjoin.measures import best_of
 
-    slow = lambda: spark.range(0, 50_000_000_000, 1, 4).agg(F.sum(F.col("id") * F.col("id") % 7).alias("x"))
+    slow = lambda: spark.range(0, 50_000_000_000, 1, 4).agg(F.sum(F.col("id") % 7).alias("x"))
     took, stopped = best_of(slow, 1, 0.5)
     assert stopped and took == 0.5
