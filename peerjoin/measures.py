@@ -9,7 +9,8 @@ from __future__ import annotations
 import threading
 import time
 import uuid
-from collections.abc import Callable, Sequence
+from collections import Counter
+from collections.abc import Callable, Iterable, Iterator, Sequence
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -53,6 +54,48 @@ def best_of(fn: Callable[[], DataFrame], runs: int = 3, limit_s: float = 300) ->
     return best, False
 
 
+#: Operators that only pass a plan on.
+_WRAPPERS = ("AdaptiveSparkPlan", "ResultQueryStage", "ShuffleQueryStage", "BroadcastQueryStage", "TableCacheQueryStage", "WholeStageCodegen", "InputAdapter", "AQEShuffleRead")
+
+
+def _operators(node) -> Iterator:
+    """Physical operators below a node (by the JVM gateway of a classic session), a reused exchange once."""
+    name = node.nodeName().split(" ")[0]
+    if name == "AdaptiveSparkPlan":
+        yield from _operators(node.executedPlan())
+    elif name.endswith("QueryStage"):
+        yield from _operators(node.plan())
+    else:
+        yield node
+        if name != "ReusedExchange":
+            below = node.children()
+            for k in range(below.size()):
+                yield from _operators(below.apply(k))
+
+
+def _counts(nodes: Iterable) -> dict[str, int]:
+    names = Counter(n.nodeName().split(" ")[0] for n in nodes)
+    return {k: v for k, v in sorted(names.items()) if not k.startswith(_WRAPPERS)}
+
+
+def plan_shape(df: DataFrame) -> dict[str, int]:
+    """Operators of the physical plan and their numbers, before any run."""
+    return _counts(_operators(df._jdf.queryExecution().executedPlan()))
+
+
+def counters(df: DataFrame) -> dict:
+    """Runs df and reads the engine's own counters: rows out, rows and bytes shuffled, bytes spilled and broadcast, operators as they ran."""
+    run = df._jdf.queryExecution()
+    rows = run.toRdd().count()
+    nodes = list(_operators(run.executedPlan()))
+
+    def total(*names: str) -> int:
+        return sum(max(0, m.get().value()) for n in nodes for name in names if (m := n.metrics().get(name)).isDefined())
+
+    broadcast = sum(max(0, n.metrics().apply("dataSize").value()) for n in nodes if n.nodeName() == "BroadcastExchange")
+    return {"rows": rows, "shuffled_rows": total("shuffleRecordsWritten"), "shuffled_bytes": total("shuffleBytesWritten"), "spilled_bytes": total("spillSize"), "broadcast_bytes": broadcast, "operators": _counts(nodes)}
+
+
 def with_ratio(t: DataFrame) -> DataFrame:
     """ratio over 1: the join wins."""
     return t.withColumn("ratio", F.col("t_lin") / F.col("t_sj"))

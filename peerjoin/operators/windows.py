@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable, Sequence
+
 from pyspark.sql import Column, DataFrame, Window, WindowSpec
 from pyspark.sql import functions as F
 
 from ..functions.nullsafe import null_safe_join, order_columns, renamed
-from ..plans.spec import NestedWindowQuery, RankTest, Unsupported, WindowItem
+from ..plans.spec import NestedWindowQuery, OrderKey, RankTest, Unsupported, WindowItem
 
 GROUP_LIMIT = "spark.sql.optimizer.windowGroupLimitThreshold"
 
@@ -116,6 +118,9 @@ def with_rank(q: NestedWindowQuery, survivors: DataFrame) -> DataFrame:
     return windowed(survivors, q.item)
 
 
-def reapply_order(df: DataFrame, *columns: Column) -> DataFrame:
-    """The nested block's own ORDER BY, which a rewrite loses, sorted after it."""
-    return df.orderBy(*columns)
+def reapply_order(q: NestedWindowQuery, run: Callable[[NestedWindowQuery], DataFrame], order: Sequence[OrderKey] | None = None) -> DataFrame:
+    """run's result in the query's own order, which a rewrite loses. Columns that the order alone needs are carried hidden."""
+    order = q.final_order if order is None else order
+    hidden = [k.col for k in order if k.col not in q.outputs]
+    wide = q.but(carry=(*q.carry, *(c for c in dict.fromkeys(hidden) if c != q.item.alias)), keep_rank=q.keep_rank or q.item.alias in hidden)
+    return run(wide).orderBy(*order_columns(order)).select(*q.outputs)

@@ -7,7 +7,9 @@ import time
 from dataclasses import asdict, astuple, dataclass
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
+from ..measures import best_of, plan_shape
 from ..operators import peers, ranks, windows
 from .facts import Stats, collect_stats
 from .legality import applicable, refusals
@@ -129,18 +131,35 @@ def choose(q: NestedWindowQuery, policy: str = "cost", stats: Stats | None = Non
             times[x] = time.perf_counter() - began
         return min(times, key=times.get)
     s = stats or collect_stats(q)
-    if policy == "adaptive" and q.carried and s.p * 4 > s.n:
-        legal = [x for x in legal if x not in ("peer_agg", "restricted_window")]
-    options = [x for x in legal if x != "row_topn"] if policy in ("cost", "adaptive") else legal
-    return min(options, key=lambda x: (seconds(q, x, s), options.index(x)))
+    options = sorted((x for x in legal if x != "row_topn"), key=lambda x: seconds(q, x, s))
+    return _by_pilot(q, options, s) if policy == "adaptive" else options[0]
+
+
+#: The pilot of the adaptive policy takes one group in so many; strategies estimated at more than PILOT_RANGE times the least are not tried.
+PILOT_SHARE, PILOT_RANGE = 16, 4.0
+
+
+def _by_pilot(q: NestedWindowQuery, options: list[str], s: Stats) -> str:
+    """The two strategies of least cost are timed on whole groups picked by hash; what each takes beyond its estimate there
+    corrects its estimate for all rows. The pilot decides on the strategy alone: the result is worked out from all rows."""
+    tried = [x for x in options[:2] if seconds(q, x, s) <= PILOT_RANGE * seconds(q, options[0], s)]
+    if len(tried) < 2 or not q.item.partition_by:
+        return options[0]
+    small = q.but(source=q.source.where(F.pmod(F.xxhash64(*q.item.partition_by), F.lit(PILOT_SHARE)) == 0))
+    few = collect_stats(small)
+    if not few.n:
+        return options[0]
+    timed = {x: best_of(lambda x=x: RUN[x](small), 2)[0] / seconds(small, x, few) for x in tried}
+    return min(tried, key=lambda x: timed[x] * seconds(q, x, s))
 
 
 def evaluate(q: NestedWindowQuery, policy: str = "cost", stats: Stats | None = None) -> DataFrame:
-    return RUN[choose(q, policy, stats)](q)
+    run = RUN[choose(q, policy, stats)]
+    return windows.reapply_order(q, run) if q.final_order else run(q)
 
 
 def explain_choice(q: NestedWindowQuery, stats: Stats | None = None) -> list[dict]:
-    """A row for each strategy: whether it is legal, why not, and its cost."""
+    """A row for each strategy: whether it is legal, why not, its cost, and the operators of its plan with their numbers."""
     s = stats or collect_stats(q)
     why = refusals(q)
     picked = choose(q, "cost", s)
@@ -148,5 +167,5 @@ def explain_choice(q: NestedWindowQuery, stats: Stats | None = None) -> list[dic
     for name in [*applicable(q), *why]:
         if name in RUN:
             cost = estimate(q, name, s) if name not in why else None
-            rows.append({"strategy": name, "legal": name not in why, "reason": why.get(name), "picked": name == picked, **dict(zip(("scan", "shuffle", "work", "lone", "stages"), astuple(cost) if cost else (None,) * 5)), "total": seconds(q, name, s) if cost else None})
+            rows.append({"strategy": name, "legal": name not in why, "reason": why.get(name), "picked": name == picked, **dict(zip(("scan", "shuffle", "work", "lone", "stages"), astuple(cost) if cost else (None,) * 5)), "total": seconds(q, name, s) if cost else None, "shape": plan_shape(RUN[name](q)) if cost else None})
     return rows

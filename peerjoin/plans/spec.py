@@ -70,7 +70,8 @@ class TableFacts:
 
 @dataclass(frozen=True)
 class NestedWindowQuery:
-    """carried: condition on carried columns alone. test: on the first item's rank. mixed: on both, or on a window value."""
+    """carried: condition on carried columns alone. test: on the first item's rank. mixed: on both, or on a window value.
+    final_order: the query's own ORDER BY, which evaluate() puts back after a rewrite."""
 
     source: DataFrame
     carry: tuple[str, ...]
@@ -80,6 +81,7 @@ class NestedWindowQuery:
     mixed: str | None = None
     facts: TableFacts = field(default_factory=TableFacts)
     keep_rank: bool = False
+    final_order: tuple[OrderKey, ...] = ()
 
     @property
     def item(self) -> WindowItem:

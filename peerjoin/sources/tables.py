@@ -20,9 +20,13 @@ def load_jdbc(spark: SparkSession, url: str, table: str, column: str, lower: int
     return spark.read.jdbc(url, table, column=column, lowerBound=lower, upperBound=upper, numPartitions=parts, properties=options)
 
 
+def tables_in(text: str) -> set[str]:
+    return set(re.findall(r"\{(\w+)\}", text))
+
+
 def view(spark: SparkSession, folder: str, text: str) -> DataFrame:
     """text: SQL with tables in braces, as {orders}; the same text without braces runs elsewhere."""
-    return spark.sql(text, **{t: load(spark, folder, t) for t in set(re.findall(r"\{(\w+)\}", text))})
+    return spark.sql(text, **{t: load(spark, folder, t) for t in tables_in(text)})
 
 
 def plain_sql(text: str) -> str:

@@ -11,7 +11,7 @@ from ..operators.peers import positional
 from ..operators.windows import windowed
 from ..plans.spec import Frame, TableFacts, WindowItem, by
 from ..sources.tables import BOUNDS, EVENTS, LINES, ORDERS, ORDERS_NULLS, grid_sql, view
-from .registry import add, add_choice, add_nested, add_text, blocked_prefix_agg, rows_frame_join
+from .registry import add, add_choice, add_nested, add_recognized, add_text, blocked_prefix_agg, rows_frame_join
 
 KEYED = TableFacts((frozenset(["id"]),))
 SOLID = TableFacts((frozenset(["id"]),), frozenset(["b", "c", "id", "v"]))
@@ -154,6 +154,19 @@ for _f in ("rank", "dense_rank"):
     for _tag, _test in (("eqn", "w = 3"), ("ltn", "w < 4")):
         add_text(f"sqltext_{_f}_{_tag}", ORDERS, ("b", "c", "id", "v"), WindowItem(_f, None, ("b",), by("c")), _test, ("key_topn", "group_nth"), SOLID)
 
+# Queries read from their own SQL text, rewritten, and held against that text. A closing ORDER BY is put back.
+_RECOGNIZED = (
+    ("rank", "b, c, id, rank() OVER (PARTITION BY b ORDER BY c DESC) AS w", "b, c, id", "w = 1", ("sort_window", "group_extreme", "group_nth", "key_topn")),
+    ("ltn", "b, c, id, dense_rank() OVER (PARTITION BY b ORDER BY c) AS w", "id, b", "w <= 2 AND id >= 10", ("sort_window", "group_nth", "key_topn", "peer_agg")),
+    ("month", "b, c, id, count(*) OVER (PARTITION BY b ORDER BY c RANGE BETWEEN INTERVAL 30 DAY PRECEDING AND CURRENT ROW) AS w", "b, c, id, w", "w > 1", ("sort_window", "peer_agg")),
+    ("span", "b, v, id, max(v) OVER (PARTITION BY b ORDER BY id RANGE BETWEEN 500 PRECEDING AND 500 FOLLOWING) AS w", "b, v, id, w", "v < w", ("sort_window", "peer_agg")),
+    ("rows", "b, v, id, sum(v) OVER (PARTITION BY b ORDER BY id ROWS BETWEEN 2 PRECEDING AND 1 FOLLOWING) AS w", "b, v, id, w", "v * 2 > w", ("sort_window", "rows_frame_join")),
+    ("whole", "b, v, id, min(v) OVER (PARTITION BY b ORDER BY c ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS w", "id, w, v", "v > 2 * w", ("sort_window", "peer_agg")),
+    ("several", "b, id, v, sum(v) OVER (PARTITION BY b ORDER BY c) AS s, count(*) OVER (PARTITION BY b) AS n", "b, id, v, s, n", "n > 5 AND 3 * v < s", ("sort_window", "peer_agg")),
+)
+for _name, _list, _shown, _test, _s in _RECOGNIZED:
+    add_recognized(f"recognized_{_name}", f"SELECT {_shown} FROM (SELECT {_list} FROM ({ORDERS}) alpha) t WHERE {_test} ORDER BY id", _s, SOLID)
+
 # Worked example: four readings, one of them NULL.
 _FOUR = "SELECT * FROM (VALUES (1), (1), (2), (NULL)) AS t(temp)"
 add(

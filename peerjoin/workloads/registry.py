@@ -10,11 +10,13 @@ from pyspark.sql import functions as F
 
 from ..operators.peers import blocked_prefix_agg, peer_agg, rows_frame_join
 from ..operators.ranks import group_nth, key_topn
+from ..operators.windows import reapply_order
 from ..plans.choose import RUN, choose
 from ..plans.legality import refusal
 from ..plans.spec import NestedWindowQuery, TableFacts, WindowItem, nested
+from ..plans.recognize import recognize_sql
 from ..plans.sqltext import to_sql, window_sql
-from ..sources.tables import plain_sql, view
+from ..sources.tables import load, plain_sql, tables_in, view
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -83,4 +85,15 @@ def add_text(name: str, alpha: str, carry, item: WindowItem, outer: str | None,
         add(f"{name}_{s}", lambda spark, folder, text=text: settled(view(spark, folder, text), (item,)), settled_sql(window_sql(alpha, shape), shape))
 
 
-__all__ = ["IMPLEMENTATIONS", "ORACLES", "QUERIES", "add", "add_choice", "add_nested", "add_text", "blocked_prefix_agg", "refusal", "rows_frame_join", "settled", "settled_sql"]
+def add_recognized(name: str, text: str, strategies, facts: TableFacts | None = None) -> None:
+    """SQL text read by recognize_sql and run by each strategy, against the text itself."""
+    for s in strategies:
+
+        def query(spark: SparkSession, folder: str, run=RUN[s]) -> DataFrame:
+            q = recognize_sql(spark, text, facts, **{t: load(spark, folder, t) for t in tables_in(text)})
+            return settled(reapply_order(q, run) if q.final_order else run(q), q.items)
+
+        add(f"{name}_{s}", query, text)
+
+
+__all__ = ["IMPLEMENTATIONS", "ORACLES", "QUERIES", "add", "add_choice", "add_nested", "add_recognized", "add_text", "blocked_prefix_agg", "refusal", "rows_frame_join", "settled", "settled_sql"]

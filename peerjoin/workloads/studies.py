@@ -48,5 +48,22 @@ def _agree(spark, folder):
 
 
 add("measure_differences", _agree, "SELECT * FROM (VALUES ('group_extreme', 0), ('group_nth', 0), ('key_topn', 0)) AS t(strategy, different)")
+
+
+def _counted(spark, folder):
+    """What the engine moved for the greatest of each group, by sort and by join, as facts that hold on any machine."""
+    from ..plans.choose import RUN
+    from ..plans.spec import WindowItem, by, nested
+
+    q = nested(view(spark, folder, grid_sql(150)), ("a", "b", "c"), WindowItem("rank", None, ("b",), by("a")), "w = 1")
+    rows = []
+    for s in ("sort_window_pure", "sort_window", "group_extreme"):
+        c = M.counters(RUN[s](q))
+        rows.append((s, c["rows"], "Window" in c["operators"], c["shuffled_rows"] >= q.source.count()))
+    return spark.createDataFrame(rows, "strategy string, n long, sorts_windows boolean, shuffles_all boolean")
+
+
+_GROUPS = f"(SELECT count(DISTINCT b) FROM ({grid_sql(150)}) t)"
+add("measure_counters", _counted, f"SELECT strategy, {_GROUPS} AS n, sorts_windows, shuffles_all FROM (VALUES ('sort_window_pure', true, true), ('sort_window', true, false), ('group_extreme', false, false)) AS v(strategy, sorts_windows, shuffles_all)")
 _TEXTS = [(2019, "SELECT rank() OVER (PARTITION BY a ORDER BY b) FROM t"), (2019, "SELECT 1"), (2020, "select sum(x) over (order by y), lag(x) over (order by y) from t"), (2020, "SELECT row_number ( ) OVER (ORDER BY z) FROM u"), (2020, "SELECT count(*) FROM t")]
 add("usage_census", lambda spark, _: usage_census(spark.createDataFrame(_TEXTS, "year int, sql string"), "sql", "year"), "SELECT * FROM (VALUES (2019, 'any', 1, CAST(50.0 AS DOUBLE)), (2020, 'any', 2, CAST(66.67 AS DOUBLE)), (2019, 'rank', 1, NULL), (2020, 'sum', 1, NULL), (2020, 'lag', 1, NULL), (2020, 'row_number', 1, NULL)) AS t(year, func, n, pct)")

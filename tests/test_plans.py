@@ -205,3 +205,88 @@ def test_limit_stops_a_run(spark):
     slow = lambda: spark.range(0, 50_000_000_000, 1, 4).agg(F.sum(F.col("id") % 7).alias("x"))
     took, stopped = best_of(slow, 1, 0.5)
     assert stopped and took == 0.5
+
+
+RECOGNIZED = "SELECT o_custkey, o_orderkey FROM (SELECT o_custkey, o_orderkey, o_orderdate, o_orderstatus, {} AS w FROM recognized_orders) t WHERE {}"
+
+
+@pytest.mark.parametrize(
+    ("value", "outer"),
+    [
+        ("stddev(o_totalprice) OVER (PARTITION BY o_custkey)", "w > 5"),
+        ("sum(2) OVER (PARTITION BY o_custkey)", "w > 5"),
+        ("lead(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate)", "w > 5"),
+        ("sum(CAST(o_totalprice AS INT)) OVER (PARTITION BY o_custkey)", "w > 5"),
+        ("sum(o_totalprice) OVER (PARTITION BY o_custkey)", "w > 5"),
+    ],
+)
+def test_text_that_no_rewrite_stands_for_is_refused(value, outer, spark, folder):
+    spark.read.parquet(f"{folder}/orders.parquet").createOrReplaceTempView("recognized_orders")
+    with pytest.raises(Unsupported):
+        recognize_sql(spark, RECOGNIZED.format(value, outer))
+
+
+def test_renamed_columns_are_refused(spark, folder):
+    spark.read.parquet(f"{folder}/orders.parquet").createOrReplaceTempView("recognized_orders")
+    with pytest.raises(Unsupported):
+        recognize_sql(spark, "SELECT * FROM (SELECT o_orderkey AS o_custkey, o_custkey AS o_orderkey, rank() OVER (PARTITION BY o_custkey ORDER BY o_orderdate) AS w FROM recognized_orders) t WHERE w = 1")
+
+
+def test_literals_stay_in_recognized_conditions(spark):
+    rows(spark, [(1, 1, 1), (1, 2, 2), (2, 1, 3)], "b int, c int, id int").selectExpr("*", "if(id = 1, 'a.b', 'it''s') AS `odd name`").createOrReplaceTempView("literals")
+    for literal, n in (("a.b", 1), ("it''s", 1), ("b", 0)):
+        text = f"SELECT * FROM (SELECT b, id, `odd name`, rank() OVER (PARTITION BY b ORDER BY c) AS w FROM literals) t WHERE w = 1 AND `odd name` = '{literal}'"
+        q = recognize_sql(spark, text, keep_rank=True)
+        assert differences(spark.sql(text), sort_window(q)) == 0 and sort_window(q).count() == n
+
+
+def test_a_whole_frame_is_not_a_running_one(spark):
+    rows(spark, [(1, 1, 1), (1, 2, 2), (1, 3, 3)]).createOrReplaceTempView("whole_frame")
+    text = "SELECT * FROM (SELECT b, c, id, sum(id) OVER (PARTITION BY b ORDER BY c RANGE BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS w FROM whole_frame) t WHERE w >= 6"
+    q = recognize_sql(spark, text)
+    assert sort_window(q).count() == peer_agg(q).count() == 3
+
+
+def test_the_order_of_a_query_is_put_back(spark):
+    from peerjoin.operators.windows import reapply_order
+    from peerjoin.plans.choose import evaluate
+
+    source = rows(spark, [(i % 7, (i * 13) % 31, i) for i in range(70)])
+    source.createOrReplaceTempView("unordered")
+    text = "SELECT id, b, c, w FROM (SELECT b, c, id, row_number() OVER (PARTITION BY b ORDER BY c, id) AS w FROM unordered) t WHERE w < 4 ORDER BY c DESC, id"
+    q = recognize_sql(spark, text, TableFacts((frozenset(["id"]),)), keep_rank=True)
+    for run in (RUN["sort_window"], RUN["group_nth"], evaluate):
+        got = evaluate(q) if run is evaluate else reapply_order(q, run)
+        assert [r["id"] for r in got.collect()] == [r["id"] for r in spark.sql(text).collect()]
+    # Neither c nor the tested rank is a result column here.
+    bare = q.but(carry=("id",), keep_rank=False, final_order=())
+    hidden = reapply_order(bare, RUN["group_nth"], by("w", "-c", "id"))
+    assert hidden.columns == ["id"] and [r["id"] for r in hidden.collect()] == [r["id"] for r in spark.sql(text).orderBy("w", F.desc("c"), "id").collect()]
+
+
+def test_counters_and_shapes(spark, folder):
+    from peerjoin.measures import counters, plan_shape
+
+    orders = view(spark, folder, ORDERS)
+    df = orders.groupBy("b").count()
+    assert plan_shape(df)["HashAggregate"] == 2 and plan_shape(df)["Exchange"] == 1
+    c = counters(df)
+    assert c["rows"] == df.count() and 0 < c["shuffled_rows"] <= orders.count() and c["shuffled_bytes"] > 0 and c["spilled_bytes"] == 0
+    small = spark.read.parquet(f"{folder}/customer.parquet")
+    joined = counters(orders.join(F.broadcast(small), F.col("b") == F.col("c_custkey")))
+    assert joined["operators"]["BroadcastHashJoin"] == 1 and joined["broadcast_bytes"] > 0 and joined["shuffled_bytes"] == 0
+    q = nested(orders, ("b", "id"), WindowItem("rank", None, ("b",), by("c")), "w = 1")
+    shapes = {r["strategy"]: r["shape"] for r in explain_choice(q)}
+    assert "Window" in shapes["sort_window"] and "Window" not in shapes["group_extreme"]
+
+
+def test_the_adaptive_policy_picks_one_of_the_two_cheapest(spark):
+    from peerjoin.plans.choose import seconds
+
+    facts = TableFacts((frozenset(["a"]),), frozenset(["a", "b", "c"]))
+    q = nested(grid_range(spark, 20_000, 10), ("a", "b", "c"), WindowItem("min", "a", ("b",)), "c < 64", facts)
+    s = collect_stats(q)
+    cheapest = sorted((x for x in applicable(q) if x in RUN), key=lambda x: seconds(q, x, s))[:2]
+    assert choose(q, "adaptive", s) in cheapest
+    alone = q.but(items=(WindowItem("min", "a", (), by("c")),))
+    assert choose(alone, "adaptive") == choose(alone, "cost")
