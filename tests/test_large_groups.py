@@ -5,6 +5,7 @@ import pytest
 from peerjoin.measures import differences
 from peerjoin.operators.peers import FEW_PEERS, contenders, peer_agg
 from peerjoin.operators.windows import sort_window
+from peerjoin.plans import choose
 from peerjoin.plans.spec import TableFacts, WindowItem, by, nested
 
 
@@ -28,3 +29,19 @@ def test_contenders_are_enough_with_nulls_and_ties(spark, order, func, outer):
     for groups in (("b",), ()):
         q = query(source, func, order, outer, groups)
         assert differences(sort_window(q), peer_agg(q)) == 0
+
+
+def test_the_oracle_stops_a_strategy_at_the_best_time_so_far(spark, monkeypatch):
+    took = {"sort_window": 3.0, "group_extreme": 2.0, "group_argmin": 9.0, "group_nth": 9.0, "key_topn": 9.0, "peer_agg": 1.0, "row_topn": 1e9}
+    limits = {}
+
+    def timed(fn, limit):
+        name = fn()
+        limits[name] = limit
+        return min(took[name], limit), took[name] > limit
+
+    monkeypatch.setattr(choose, "timed", timed, raising=False)
+    monkeypatch.setattr(choose, "RUN", {n: lambda q, n=n: n for n in took})
+    q = query(spark.range(9).selectExpr("id % 2 AS b", "id AS c", "id"), order=("id",))
+    assert choose.choose(q, "oracle") == "peer_agg"
+    assert limits == {"sort_window": float("inf"), "group_extreme": 3.0, "group_argmin": 2.0, "group_nth": 2.0, "key_topn": 2.0, "peer_agg": 2.0, "row_topn": 1.0}
