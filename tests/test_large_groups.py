@@ -2,11 +2,13 @@
 
 import pytest
 
-from peerjoin.measures import differences
+from peerjoin.measures import counters, differences
 from peerjoin.operators.peers import FEW_PEERS, contenders, peer_agg
+from peerjoin.operators.ranks import group_extreme
 from peerjoin.operators.windows import sort_window
 from peerjoin.plans import choose
 from peerjoin.plans.spec import TableFacts, WindowItem, by, nested
+from peerjoin.workloads import ORACLES, QUERIES
 
 
 def query(source, func="rank", order=("c",), outer="w = 1", groups=("b",)):
@@ -45,3 +47,16 @@ def test_the_oracle_stops_a_strategy_at_the_best_time_so_far(spark, monkeypatch)
     q = query(spark.range(9).selectExpr("id % 2 AS b", "id AS c", "id"), order=("id",))
     assert choose.choose(q, "oracle") == "peer_agg"
     assert limits == {"sort_window": float("inf"), "group_extreme": 3.0, "group_argmin": 2.0, "group_nth": 2.0, "key_topn": 2.0, "peer_agg": 2.0, "row_topn": 1.0}
+
+
+def test_orders_of_equal_price_give_the_first(spark, tmp_path):
+    import duckdb
+
+    rows = spark.range(4000).selectExpr("id AS o_orderkey", "id % 40 AS o_custkey", "if(id % 40 = 3 OR id % 9 = 0, null, double(id % 3)) AS o_totalprice")
+    rows.coalesce(1).write.parquet(str(tmp_path / "one"))
+    spark.read.parquet(str(tmp_path / "one")).repartition(5).write.parquet(str(tmp_path / "orders.parquet"))
+    c = duckdb.connect()
+    c.sql("SET threads = 1")
+    c.sql(f"CREATE VIEW orders AS SELECT * FROM '{tmp_path}/one/*.parquet'")
+    mine = {(r["o_custkey"], r["cheapest"], r["dearest"]) for r in QUERIES["agg_minby_maxby"](spark, str(tmp_path)).collect()}
+    assert mine == set(c.sql(ORACLES["agg_minby_maxby"]).fetchall())
