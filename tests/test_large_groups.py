@@ -49,6 +49,19 @@ def test_the_oracle_stops_a_strategy_at_the_best_time_so_far(spark, monkeypatch)
     assert limits == {"sort_window": float("inf"), "group_extreme": 3.0, "group_argmin": 2.0, "group_nth": 2.0, "key_topn": 2.0, "peer_agg": 2.0, "row_topn": 1.0}
 
 
+def test_counted_ends_leave_the_rows_of_a_large_source_in_place(spark, tmp_path):
+    spark.range(40_000).selectExpr("id % 3 AS b", "id * 7919 % 10007 AS c", "id").write.parquet(str(tmp_path / "t"))
+    q = query(spark.read.parquet(str(tmp_path / "t")))
+    kept = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "20000")  # the table is larger, its ends are not
+    try:
+        assert counters(group_extreme(q))["shuffled_rows"] >= 40_000
+        assert counters(group_extreme(q, counted=3))["shuffled_rows"] < 100
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", kept)
+    assert differences(group_extreme(q, counted=3), sort_window(q)) == 0
+
+
 def test_orders_of_equal_price_give_the_first(spark, tmp_path):
     import duckdb
 
