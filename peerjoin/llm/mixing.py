@@ -1,8 +1,8 @@
 """Mixing sources to target weights: iterative proportional fitting of token weights, then sampling by calibrated odds.
 
 Tokens are summed over cells (source, lang, topic) with map-side partials and raked: weights are scaled to each target
-marginal in turn until all hold. Up to `most_cells` cells are raked on the driver; more of them stay a table, where a weight is
-the product of one factor a label and each scaling is an aggregate by label. A document is kept with probability c * weight
+marginal in turn until all hold. Up to `most_cells` cells are raked on the driver; more of them stay a table, where each scaling is an aggregate by label. Both
+take the same steps and sum whole numbers, so that the odds are the same to the last bit whichever is taken. A document is kept with probability c * weight
 of its cell. c is the largest that leaves every probability at 1 or below (or less, if `budget` asks for a smaller share), so
 that no cell is cut off and the expected tokens kept meet all target marginals. The draw is a hash of doc_id and text, so a
 rerun keeps the same documents. `shares` gives the target, expected and achieved share of each label.
@@ -20,15 +20,19 @@ no rows.
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import spare_name, table, unit_hash, written
+from .common import forget, spare_name, table, unit_hash, written
 
 NULL = "(null)"
 MARGINS = ("source", "lang", "topic")
+#: Rounds of raking at most, and the greatest error of a share at which it ends: the same for raking on the driver and as tables.
+ROUNDS, CLOSE = 200, 1e-9
 
 
 def _occurrences(text: Column, char: str) -> Column:
@@ -55,22 +59,43 @@ def topic(text: Column) -> Column:
     )
 
 
-def rake(tokens: np.ndarray, labels: list[np.ndarray], targets: list[np.ndarray], rounds: int = 200, close: float = 1e-9) -> np.ndarray:
-    """Weights of cells such that the weighted tokens' shares meet each margin's targets. labels: index of each cell's label."""
-    weight = np.ones(len(tokens))
+def _grain(total: float) -> float:
+    """A power of two that makes weighted tokens large whole numbers, whose sum is below 2**61 and the same in any order."""
+    return 2.0 ** (61 - max(0, math.frexp(total)[1]))
+
+
+def rake(tokens: np.ndarray, labels: list[np.ndarray], targets: list[np.ndarray], rounds: int = ROUNDS, close: float = CLOSE) -> np.ndarray:
+    """Weights of cells such that the weighted tokens' shares meet each margin's targets. labels: index of each cell's label.
+
+    A weight is the product of one factor a label, the greatest of a margin being 1: shares are what counts, and without this, targets
+    that can't all hold would shrink the weights without end.
+    """
+    grain = _grain(float(tokens.sum()))
+    factors = [np.ones(len(t)) for t in targets]
+
+    def weights() -> np.ndarray:
+        out = np.ones(len(tokens))
+        for own, factor in zip(labels, factors):
+            out = out * factor[own]
+        return out
+
     for _ in range(rounds):
         off = 0.0
-        for own, target in zip(labels, targets):
-            now = np.bincount(own, weight * tokens, len(target))
-            now = now / max(now.sum(), 1e-300)
-            step = np.divide(target, now, out=np.zeros(len(target)), where=now > 0)
+        for k, (own, target) in enumerate(zip(labels, targets)):
+            sums = np.zeros(len(target), np.int64)
+            np.add.at(sums, own, np.floor(tokens * weights() * grain).astype(np.int64))
+            now = sums / max(1, int(sums.sum()))
             off = max(off, float(np.abs(now - target).max(initial=0)))
-            weight *= step[own]
-        # Shares are what counts: without this, targets that can't all hold would shrink the weights without end.
-        weight /= max(weight.max(initial=0), 1e-300)
+            factor = factors[k] * np.divide(target, now, out=(target > 0).astype(float), where=now > 0)
+            factors[k] = factor / (factor.max(initial=0) or 1.0)
         if off < close:
             break
-    return weight
+    return weights()
+
+
+def _scale(most: float, kept: int, grain: float, total: float, budget: float) -> float:
+    """c, by which the greatest weight reaches 1, or less where the share budget of all tokens asks for less."""
+    return min(1 / most, budget * total / max(kept / grain, 1e-300))
 
 
 def sampling_odds(tokens: np.ndarray, weight: np.ndarray, budget: float) -> np.ndarray:
@@ -79,15 +104,22 @@ def sampling_odds(tokens: np.ndarray, weight: np.ndarray, budget: float) -> np.n
     most = weight[has].max(initial=0)
     if not most:
         return np.ones(len(tokens))
-    c = min(1 / most, budget * tokens.sum() / max(1e-300, (tokens * weight).sum()))
-    return np.where(has, c * weight, 1.0)
+    total = float(tokens.sum())
+    grain = _grain(total)
+    c = _scale(float(most), int(np.floor(tokens * weight * grain).astype(np.int64).sum()), grain, total, budget)
+    return np.where(has, np.minimum(1.0, c * weight), 1.0)
 
 
-def target_shares(names: list[str], tokens: np.ndarray, given: dict[str, float] | None, power: float) -> np.ndarray:
-    now = tokens / max(tokens.sum(), 1e-300)
-    goal = np.array([given.get(x, 0.0) for x in names]) if given else np.where(now > 0, now, 1.0) ** power
-    goal = np.where(now > 0, goal, 0.0)
-    return goal / max(goal.sum(), 1e-300)
+def _goals(cells: DataFrame, margin: str, total: float, given: dict[str, float] | None, power: float) -> DataFrame:
+    """margin, goal: target share of each label. By Spark at every size: powers and the decimal sum are then the same everywhere."""
+    now = cells.groupBy(margin).agg((F.sum("tokens") / F.lit(max(total, 1e-300))).alias("now"))
+    if given:
+        top = max(given.values()) or 1.0
+        wanted = cells.sparkSession.createDataFrame(pa.table({margin: pa.array(list(given), pa.string()), "raw": pa.array([v / top for v in given.values()], pa.float64())}))
+        now = now.join(wanted, margin, "left")
+    raw = now.select(margin, F.when(F.col("now") > 0, F.coalesce("raw", F.lit(0.0)) if given else F.pow("now", F.lit(power))).otherwise(0.0).alias("raw"))
+    every = raw.agg(F.sum(F.col("raw").cast("decimal(38,20)")).cast("double").alias("every"))
+    return raw.join(F.broadcast(every)).select(margin, (F.col("raw") / F.greatest("every", F.lit(1e-300))).alias("goal"))
 
 
 def _label(name: str) -> Column:
@@ -99,56 +131,57 @@ def cell_odds(docs: DataFrame, power: float = 0.9, budget: float = 0.8, targets:
     spark = docs.sparkSession
     cells = docs.select(_label("source").alias("source"), _label("lang").alias("lang"), topic(F.col("text")).alias("topic"), n_tokens(F.col("text")).alias("tokens")).groupBy(*MARGINS).agg(F.sum("tokens").cast("double").alias("tokens"))
     cells = written(cells, "cells")
+    total = cells.agg(F.sum("tokens")).first()[0] or 0.0
+    goals = {m: _goals(cells, m, total, (targets or {}).get(m), power) for m in MARGINS}
     if cells.count() > most_cells:
-        return _raked_as_table(cells, power, budget, targets)
+        return _raked_as_table(cells, total, goals, budget)
     rows = cells.orderBy(*MARGINS).collect()
     tokens = np.array([r["tokens"] for r in rows], float)
     labels, wanted = [], []
     for m in MARGINS:
         names, own = np.unique(np.array([r[m] for r in rows], object).astype(str), return_inverse=True)
+        goal = {r[m]: r["goal"] for r in goals[m].collect()}
         labels.append(own)
-        wanted.append(target_shares(names.tolist(), np.bincount(own, tokens, len(names)) if len(rows) else np.zeros(0), (targets or {}).get(m), power))
+        wanted.append(np.array([goal[x] for x in names.tolist()], float))
     weight = rake(tokens, labels, wanted)
     odds = sampling_odds(tokens, weight, budget)
     names = [pa.array([r[m] for r in rows], pa.string()) for m in MARGINS]
     return spark.createDataFrame(pa.Table.from_arrays([*names, pa.array(tokens, pa.float64()), pa.array(weight, pa.float64()), pa.array(odds, pa.float64())], [*MARGINS, "tokens", "weight", "odds"]))
 
 
-def _raked_as_table(cells: DataFrame, power: float, budget: float, targets: dict[str, dict[str, float]] | None, rounds: int = 12, close: float = 1e-4) -> DataFrame:
-    """The same for any number of cells: factors by label are tables, joined to the cells for each scaling."""
-    spark = cells.sparkSession
-    total = cells.agg(F.sum("tokens")).first()[0] or 0.0
-    goals, factors = {}, {}
-    for m in MARGINS:
-        now = cells.groupBy(m).agg((F.sum("tokens") / F.lit(max(total, 1e-300))).alias("now"))
-        if (targets or {}).get(m):
-            given = spark.createDataFrame(pa.table({m: pa.array(list(targets[m]), pa.string()), "goal": pa.array(list(targets[m].values()), pa.float64())}))
-            raw = now.join(given, m, "left").select(m, F.when(F.col("now") > 0, F.coalesce("goal", F.lit(0.0))).otherwise(0.0).alias("goal"))
-        else:
-            raw = now.select(m, F.when(F.col("now") > 0, F.pow("now", F.lit(power))).otherwise(0.0).alias("goal"))
-        every = raw.agg(F.sum("goal")).first()[0] or 1.0
-        goals[m] = written(raw.select(m, (F.col("goal") / every).alias("goal")), "goals")
-        factors[m] = written(raw.select(m, F.lit(1.0).alias(f"f_{m}")), "factors")
+def _raked_as_table(cells: DataFrame, total: float, goals: dict[str, DataFrame], budget: float, rounds: int = ROUNDS, close: float = CLOSE) -> DataFrame:
+    """The same for any number of cells, to the last bit: factors by label are tables, joined to the cells for each scaling."""
+    grain = _grain(total)
+    kept_in = {m: written(goals[m].withColumn(f"f_{m}", F.lit(1.0)), "factors") for m in MARGINS}
+    factors = dict(kept_in)
+    part = F.floor(F.col("tokens") * F.col("weight") * F.lit(grain))
 
     def weighted() -> DataFrame:
         out = cells
         for m in MARGINS:
-            out = out.join(factors[m], m)
+            out = out.join(factors[m].select(m, f"f_{m}"), m)
         return out.withColumn("weight", F.col("f_source") * F.col("f_lang") * F.col("f_topic"))
 
     for _ in range(rounds):
         off = 0.0
         for m in MARGINS:
-            now = weighted().groupBy(m).agg(F.sum(F.col("tokens") * F.col("weight")).alias("now"))
-            every = now.agg(F.sum("now")).first()[0] or 1.0
-            step = written(now.join(goals[m], m).select(m, (F.col("now") / every).alias("now"), "goal"), "step")
-            off = max(off, step.agg(F.max(F.abs(F.col("now") - F.col("goal")))).first()[0] or 0.0)
-            factors[m] = written(factors[m].join(step, m).select(m, F.when(F.col("now") > 0, F.col(f"f_{m}") * F.col("goal") / F.col("now")).otherwise(0.0).alias(f"f_{m}")), "factors")
+            sums = written(weighted().groupBy(m).agg(F.sum(part).alias("now")), "sums")
+            every = max(1, sums.agg(F.sum("now")).first()[0] or 0)
+            now = factors[m].join(sums, m).withColumn("now", F.col("now") / F.lit(every))
+            step = F.when(F.col("now") > 0, F.col("goal") / F.col("now")).otherwise((F.col("goal") > 0).cast("double"))
+            found = written(now.withColumn(f"f_{m}", F.col(f"f_{m}") * step), "factors")
+            far, most = found.agg(F.max(F.abs(F.col("now") - F.col("goal"))), F.max(f"f_{m}")).first()
+            off = max(off, far or 0.0)
+            forget(sums)
+            forget(kept_in[m])
+            kept_in[m], factors[m] = found, found.select(m, "goal", (F.col(f"f_{m}") / F.lit(most or 1.0)).alias(f"f_{m}"))
         if off < close:
             break
     found = written(weighted().select(*MARGINS, "tokens", "weight"), "weights")
-    most, kept = found.agg(F.max(F.when(F.col("tokens") > 0, F.col("weight"))), F.sum(F.col("tokens") * F.col("weight"))).first()
-    c = min(1 / most, budget * total / max(kept, 1e-300)) if most else 1.0
+    most, kept = found.agg(F.max(F.when(F.col("tokens") > 0, F.col("weight"))), F.sum(part)).first()
+    if not most:
+        return found.withColumn("odds", F.lit(1.0))
+    c = _scale(most, kept, grain, total, budget)
     return found.withColumn("odds", F.when(F.col("tokens") > 0, F.least(F.lit(1.0), F.lit(c) * F.col("weight"))).otherwise(1.0))
 
 

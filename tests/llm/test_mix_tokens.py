@@ -5,7 +5,7 @@ import re
 
 from pyspark.sql import functions as F
 
-from peerjoin.llm.mixing import n_tokens, topic
+from peerjoin.llm.mixing import cell_odds, n_tokens, topic
 
 
 def test_tokens_are_runs_between_any_spaces(spark):
@@ -20,3 +20,11 @@ def test_forms_go_by_characters_not_bytes(spark):
     texts = {0: "слово " * 500, 1: "слово " * 900, 2: "中" * 3_000, 3: "word " * 600, 4: "中文|" * 20 + "中" * 2_000, 5: "中|" * 50 + "中" * 2_000}
     got = spark.createDataFrame(list(texts.items()), "doc_id long, text string").select("doc_id", topic(F.col("text")).alias("form")).collect()
     assert {r["doc_id"]: r["form"] for r in got} == {0: "prose", 1: "long", 2: "prose", 3: "prose", 4: "prose", 5: "table"}
+
+
+def test_raking_on_the_driver_and_as_a_table_agree_to_the_last_bit(spark, folder):
+    docs = spark.read.parquet(f"{folder}/documents.parquet")
+    some = docs.select("doc_id", "text", "lang", F.concat("source", F.lit("-"), F.col("doc_id") % 5).alias("source")).unionByName(spark.createDataFrame([(-1, None, None, "empty")], "doc_id long, text string, lang string, source string"))
+    how = {"budget": 0.2, "targets": {"lang": {"en": 3.0, "de": 1.0, "nowhere": 9.0}}}
+    one, two = ({(r["source"], r["lang"], r["topic"]): (r["tokens"], r["weight"], r["odds"]) for r in cell_odds(some, most_cells=most, **how).collect()} for most in (10_000, 0))
+    assert one == two and len(one) > 20
