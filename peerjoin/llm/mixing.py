@@ -1,8 +1,9 @@
 """Mixing sources to target weights: iterative proportional fitting of token weights, then sampling by calibrated odds.
 
 Tokens are summed over cells (source, lang, topic) with map-side partials and raked: weights are scaled to each target
-marginal in turn until all hold. Up to `most_cells` cells are raked on the driver; more of them stay a table, where each scaling is an aggregate by label. Both
-take the same steps and sum whole numbers, so that the odds are the same to the last bit whichever is taken. A document is kept with probability c * weight
+marginal in turn until all hold. Labels are numbered by Spark. Up to `most_cells` cells are raked on the driver, which sees numbers alone; more of them stay a
+table, where each scaling is an aggregate by label. Both take the same steps and sum whole numbers, and all else is one code, so that the odds are the same to the
+last bit whichever is taken, whatever the labels' bytes. A document is kept with probability c * weight
 of its cell. c is the largest that leaves every probability at 1 or below (or less, if `budget` asks for a smaller share), so
 that no cell is cut off and the expected tokens kept meet all target marginals. The draw is a hash of doc_id and text, so a
 rerun keeps the same documents. `shares` gives the target, expected and achieved share of each label.
@@ -64,33 +65,36 @@ def _grain(total: float) -> float:
     return 2.0 ** (61 - max(0, math.frexp(total)[1]))
 
 
-def rake(tokens: np.ndarray, labels: list[np.ndarray], targets: list[np.ndarray], rounds: int = ROUNDS, close: float = CLOSE) -> np.ndarray:
-    """Weights of cells such that the weighted tokens' shares meet each margin's targets. labels: index of each cell's label.
+def label_factors(tokens: np.ndarray, labels: list[np.ndarray], targets: list[np.ndarray], grain: float, rounds: int = ROUNDS, close: float = CLOSE) -> list[np.ndarray]:
+    """For each margin a factor a label, such that tokens weighted by them have shares that meet each margin's targets. labels: index of each cell's label.
 
-    A weight is the product of one factor a label, the greatest of a margin being 1: shares are what counts, and without this, targets
-    that can't all hold would shrink the weights without end.
+    The greatest factor of a margin is 1: shares are what counts, and without this, targets that can't all hold would shrink the weights without end.
     """
-    grain = _grain(float(tokens.sum()))
     factors = [np.ones(len(t)) for t in targets]
-
-    def weights() -> np.ndarray:
-        out = np.ones(len(tokens))
-        for own, factor in zip(labels, factors):
-            out = out * factor[own]
-        return out
-
     for _ in range(rounds):
         off = 0.0
         for k, (own, target) in enumerate(zip(labels, targets)):
             sums = np.zeros(len(target), np.int64)
-            np.add.at(sums, own, np.floor(tokens * weights() * grain).astype(np.int64))
+            np.add.at(sums, own, np.floor(tokens * _weights(labels, factors) * grain).astype(np.int64))
             now = sums / max(1, int(sums.sum()))
             off = max(off, float(np.abs(now - target).max(initial=0)))
             factor = factors[k] * np.divide(target, now, out=(target > 0).astype(float), where=now > 0)
             factors[k] = factor / (factor.max(initial=0) or 1.0)
         if off < close:
             break
-    return weights()
+    return factors
+
+
+def _weights(labels: list[np.ndarray], factors: list[np.ndarray]) -> np.ndarray:
+    out = factors[0][labels[0]]
+    for own, factor in zip(labels[1:], factors[1:]):
+        out = out * factor[own]
+    return out
+
+
+def rake(tokens: np.ndarray, labels: list[np.ndarray], targets: list[np.ndarray], rounds: int = ROUNDS, close: float = CLOSE) -> np.ndarray:
+    """Weights of cells, each the product of its labels' factors."""
+    return _weights(labels, label_factors(tokens, labels, targets, _grain(float(tokens.sum())), rounds, close))
 
 
 def _scale(most: float, kept: int, grain: float, total: float, budget: float) -> float:
@@ -98,18 +102,6 @@ def _scale(most: float, kept: int, grain: float, total: float, budget: float) ->
     return min(1 / most, budget * total / max(kept / grain, 1e-300))
 
 
-def sampling_odds(tokens: np.ndarray, weight: np.ndarray, budget: float) -> np.ndarray:
-    """c * weight, where c keeps the share budget of all tokens, or less where a probability would go beyond 1."""
-    has = tokens > 0
-    most = weight[has].max(initial=0)
-    if not most:
-        return np.ones(len(tokens))
-    total = float(tokens.sum())
-    grain = _grain(total)
-    c = _scale(float(most), int(np.floor(tokens * weight * grain).astype(np.int64).sum()), grain, total, budget)
-    return np.where(has, np.minimum(1.0, c * weight), 1.0)
-
-
 def _goals(cells: DataFrame, margin: str, total: float, given: dict[str, float] | None, power: float) -> DataFrame:
     """margin, goal: target share of each label. By Spark at every size: powers and the decimal sum are then the same everywhere."""
     now = cells.groupBy(margin).agg((F.sum("tokens") / F.lit(max(total, 1e-300))).alias("now"))
@@ -127,62 +119,72 @@ def _label(name: str) -> Column:
 
 
 def cell_odds(docs: DataFrame, power: float = 0.9, budget: float = 0.8, targets: dict[str, dict[str, float]] | None = None, most_cells: int = 500_000) -> DataFrame:
-    """source, lang, topic, tokens, weight, odds: a row for each cell."""
-    spark = docs.sparkSession
+    """source, lang, topic, tokens, weight, odds: a row for each cell. most_cells decides where the rounds are run, never what they give."""
     cells = docs.select(_label("source").alias("source"), _label("lang").alias("lang"), topic(F.col("text")).alias("topic"), n_tokens(F.col("text")).alias("tokens")).groupBy(*MARGINS).agg(F.sum("tokens").cast("double").alias("tokens"))
+    named = written(cells, "cells")
+    total = float(named.agg(F.sum(F.col("tokens").cast("long"))).first()[0] or 0)
+    grain = _grain(total)
+    # Labels are numbered once and stay in Spark: no text of theirs is compared or rebuilt elsewhere, whatever its bytes.
+    goals = {m: written(_goals(named, m, total, (targets or {}).get(m), power).withColumn(f"i_{m}", F.monotonically_increasing_id()), "goals") for m in MARGINS}
+    cells = named
+    for m in MARGINS:
+        cells = cells.join(goals[m].select(m, f"i_{m}"), m)
     cells = written(cells, "cells")
-    total = cells.agg(F.sum("tokens")).first()[0] or 0.0
-    goals = {m: _goals(cells, m, total, (targets or {}).get(m), power) for m in MARGINS}
-    if cells.count() > most_cells:
-        return _raked_as_table(cells, total, goals, budget)
-    rows = cells.orderBy(*MARGINS).collect()
-    tokens = np.array([r["tokens"] for r in rows], float)
-    labels, wanted = [], []
+    forget(named)
+    raked = _raked_on_driver if cells.count() <= most_cells else _raked_as_table
+    found = written(_weighted(cells, raked(cells, goals, grain)).select(*MARGINS, "tokens", "weight"), "weights")
+    forget(cells)
+    most, kept = found.agg(F.max(F.when(F.col("tokens") > 0, F.col("weight"))), F.sum(_part(grain))).first()
+    if not most:
+        return found.withColumn("odds", F.lit(1.0))
+    c = _scale(most, kept, grain, total, budget)
+    return found.withColumn("odds", F.when(F.col("tokens") > 0, F.least(F.lit(1.0), F.lit(c) * F.col("weight"))).otherwise(1.0))
+
+
+def _weighted(cells: DataFrame, factors: dict[str, DataFrame]) -> DataFrame:
     for m in MARGINS:
-        names, own = np.unique(np.array([r[m] for r in rows], object).astype(str), return_inverse=True)
-        goal = {r[m]: r["goal"] for r in goals[m].collect()}
-        labels.append(own)
-        wanted.append(np.array([goal[x] for x in names.tolist()], float))
-    weight = rake(tokens, labels, wanted)
-    odds = sampling_odds(tokens, weight, budget)
-    names = [pa.array([r[m] for r in rows], pa.string()) for m in MARGINS]
-    return spark.createDataFrame(pa.Table.from_arrays([*names, pa.array(tokens, pa.float64()), pa.array(weight, pa.float64()), pa.array(odds, pa.float64())], [*MARGINS, "tokens", "weight", "odds"]))
+        cells = cells.join(factors[m].select(f"i_{m}", f"f_{m}"), f"i_{m}")
+    return cells.withColumn("weight", F.col("f_source") * F.col("f_lang") * F.col("f_topic"))
 
 
-def _raked_as_table(cells: DataFrame, total: float, goals: dict[str, DataFrame], budget: float, rounds: int = ROUNDS, close: float = CLOSE) -> DataFrame:
-    """The same for any number of cells, to the last bit: factors by label are tables, joined to the cells for each scaling."""
-    grain = _grain(total)
-    kept_in = {m: written(goals[m].withColumn(f"f_{m}", F.lit(1.0)), "factors") for m in MARGINS}
-    factors = dict(kept_in)
-    part = F.floor(F.col("tokens") * F.col("weight") * F.lit(grain))
+def _part(grain: float) -> Column:
+    """Weighted tokens as whole numbers."""
+    return F.floor(F.col("tokens") * F.col("weight") * F.lit(grain))
 
-    def weighted() -> DataFrame:
-        out = cells
-        for m in MARGINS:
-            out = out.join(factors[m].select(m, f"f_{m}"), m)
-        return out.withColumn("weight", F.col("f_source") * F.col("f_lang") * F.col("f_topic"))
 
+def _raked_on_driver(cells: DataFrame, goals: dict[str, DataFrame], grain: float) -> dict[str, DataFrame]:
+    """Factors by label's number. The driver gets numbers alone, 32 bytes a cell."""
+    rows = cells.select("tokens", *(f"i_{m}" for m in MARGINS)).toArrow()
+    numbers, labels, wanted = [], [], []
+    for m in MARGINS:
+        goal = goals[m].select(f"i_{m}", "goal").toArrow().sort_by(f"i_{m}")
+        numbers.append(goal.column(0).to_numpy())
+        wanted.append(goal.column(1).to_numpy())
+        labels.append(np.searchsorted(numbers[-1], rows.column(f"i_{m}").to_numpy()))
+    factors = label_factors(rows.column("tokens").to_numpy(), labels, wanted, grain)
+    return {m: cells.sparkSession.createDataFrame(pa.table({f"i_{m}": number, f"f_{m}": factor})) for m, number, factor in zip(MARGINS, numbers, factors)}
+
+
+def _raked_as_table(cells: DataFrame, goals: dict[str, DataFrame], grain: float, rounds: int = ROUNDS, close: float = CLOSE) -> dict[str, DataFrame]:
+    """The same for any number of cells, to the last bit: factors by label are tables, joined to the cells for each scaling."""
+    kept_in = {m: written(goals[m].select(f"i_{m}", "goal", F.lit(1.0).alias(f"f_{m}")), "factors") for m in MARGINS}
+    factors = dict(kept_in)
     for _ in range(rounds):
         off = 0.0
         for m in MARGINS:
-            sums = written(weighted().groupBy(m).agg(F.sum(part).alias("now")), "sums")
+            sums = written(_weighted(cells, factors).groupBy(f"i_{m}").agg(F.sum(_part(grain)).alias("now")), "sums")
             every = max(1, sums.agg(F.sum("now")).first()[0] or 0)
-            now = factors[m].join(sums, m).withColumn("now", F.col("now") / F.lit(every))
+            now = factors[m].join(sums, f"i_{m}").withColumn("now", F.col("now") / F.lit(every))
             step = F.when(F.col("now") > 0, F.col("goal") / F.col("now")).otherwise((F.col("goal") > 0).cast("double"))
             found = written(now.withColumn(f"f_{m}", F.col(f"f_{m}") * step), "factors")
             far, most = found.agg(F.max(F.abs(F.col("now") - F.col("goal"))), F.max(f"f_{m}")).first()
             off = max(off, far or 0.0)
             forget(sums)
             forget(kept_in[m])
-            kept_in[m], factors[m] = found, found.select(m, "goal", (F.col(f"f_{m}") / F.lit(most or 1.0)).alias(f"f_{m}"))
+            kept_in[m], factors[m] = found, found.select(f"i_{m}", "goal", (F.col(f"f_{m}") / F.lit(most or 1.0)).alias(f"f_{m}"))
         if off < close:
             break
-    found = written(weighted().select(*MARGINS, "tokens", "weight"), "weights")
-    most, kept = found.agg(F.max(F.when(F.col("tokens") > 0, F.col("weight"))), F.sum(part)).first()
-    if not most:
-        return found.withColumn("odds", F.lit(1.0))
-    c = _scale(most, kept, grain, total, budget)
-    return found.withColumn("odds", F.when(F.col("tokens") > 0, F.least(F.lit(1.0), F.lit(c) * F.col("weight"))).otherwise(1.0))
+    return factors
 
 
 def mix(docs: DataFrame, seed: str = "mix", most_cells: int = 500_000, **how) -> DataFrame:

@@ -5,7 +5,7 @@ import re
 
 from pyspark.sql import functions as F
 
-from peerjoin.llm.mixing import cell_odds, n_tokens, topic
+from peerjoin.llm.mixing import cell_odds, mix, n_tokens, topic
 
 
 def test_tokens_are_runs_between_any_spaces(spark):
@@ -28,3 +28,11 @@ def test_raking_on_the_driver_and_as_a_table_agree_to_the_last_bit(spark, folder
     how = {"budget": 0.2, "targets": {"lang": {"en": 3.0, "de": 1.0, "nowhere": 9.0}}}
     one, two = ({(r["source"], r["lang"], r["topic"]): (r["tokens"], r["weight"], r["odds"]) for r in cell_odds(some, most_cells=most, **how).collect()} for most in (10_000, 0))
     assert one == two and len(one) > 20
+
+
+def test_labels_of_any_bytes_are_mixed_alike_on_the_driver_and_as_a_table(spark):
+    odd = F.element_at(F.array(*[F.unhex(F.lit(x)) for x in ("61", "6100", "61FE", "61FF", "62")]), (F.col("doc_id") % 5 + 1).cast("int")).cast("string")
+    docs = spark.range(60).select(F.col("id").alias("doc_id"), F.repeat(F.lit("w "), (F.col("id") % 7 + 1).cast("int")).alias("text")).withColumns({"source": odd, "lang": F.when(F.col("doc_id") % 2 == 0, "en").otherwise("de")})
+    one, two = ({r["doc_id"]: (r["_odds"], r["_kept"]) for r in mix(docs, most_cells=most, budget=0.5).collect()} for most in (10_000, 0))
+    assert one == two and len(one) == 60 and all(odds is not None for odds, _ in one.values())
+    assert cell_odds(docs).groupBy("source").count().count() == 5
